@@ -2,15 +2,18 @@
 
 from __future__ import annotations
 
-from . import secrets, url_filter
+from . import decontaminate, quality, secrets, url_filter
 from .store import table
 
 QUERIES = {
+    "op2_quality_rules": lambda spark, sf: quality.judge(table(spark, sf, "documents"), table(spark, sf, "labels")),
+    "op4_decontamination": lambda spark, sf: decontaminate.contained(table(spark, sf, "documents"), table(spark, sf, "benchmark")),
     "op8_secret_scan": lambda spark, sf: secrets.digest(table(spark, sf, "documents")),
     "op10_url_filter": lambda spark, sf: url_filter.judge(table(spark, sf, "pages")),
 }
 
 SQL = {
+    "op4_decontamination": decontaminate.oracle_sql(),
     "op8_secret_scan": secrets.oracle_sql(),
     "op10_url_filter": url_filter.oracle_sql(),
 }
