@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
-from . import decontaminate, quality, secrets, url_filter
+from . import decontaminate, near_dedup, quality, secrets, substring_dedup, suffix_dedup, url_filter
 from .store import table
 
 QUERIES = {
     "op2_quality_rules": lambda spark, sf: quality.judge(table(spark, sf, "documents"), table(spark, sf, "labels")),
     "op4_decontamination": lambda spark, sf: decontaminate.contained(table(spark, sf, "documents"), table(spark, sf, "benchmark")),
+    "op6_substring_dedup": lambda spark, sf: substring_dedup.digest(table(spark, sf, "documents")),
+    "op7_suffix_dedup": lambda spark, sf: suffix_dedup.digest(table(spark, sf, "documents")),
     "op8_secret_scan": lambda spark, sf: secrets.digest(table(spark, sf, "documents")),
+    "op9_near_dedup": lambda spark, sf: near_dedup.classes(table(spark, sf, "documents")),
     "op10_url_filter": lambda spark, sf: url_filter.judge(table(spark, sf, "pages")),
 }
 
