@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import decontaminate, near_dedup, packing, quality, secrets, substring_dedup, suffix_dedup, url_filter
+from . import decontaminate, lm_scoring, near_dedup, packing, quality, secrets, substring_dedup, suffix_dedup, url_filter
 from .store import table
 
 QUERIES = {
     "op2_quality_rules": lambda spark, sf: quality.judge(table(spark, sf, "documents"), table(spark, sf, "labels")),
+    "op3_lm_scoring": lambda spark, sf: lm_scoring.score(table(spark, sf, "documents")),
     "op4_decontamination": lambda spark, sf: decontaminate.contained(table(spark, sf, "documents"), table(spark, sf, "benchmark")),
     "op5_best_fit_packing": lambda spark, sf: packing.pack(table(spark, sf, "documents")),
     "op6_substring_dedup": lambda spark, sf: substring_dedup.digest(table(spark, sf, "documents")),
