@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import decontaminate, lm_scoring, near_dedup, packing, quality, secrets, substring_dedup, suffix_dedup, url_filter
+from . import decontaminate, html_extract, lm_scoring, near_dedup, packing, quality, secrets, substring_dedup, suffix_dedup, url_filter
 from .store import table
 
 QUERIES = {
+    "op1_html_extraction": lambda spark, sf: html_extract.main_texts(table(spark, sf, "pages")),
     "op2_quality_rules": lambda spark, sf: quality.judge(table(spark, sf, "documents"), table(spark, sf, "labels")),
     "op3_lm_scoring": lambda spark, sf: lm_scoring.score(table(spark, sf, "documents")),
     "op4_decontamination": lambda spark, sf: decontaminate.contained(table(spark, sf, "documents"), table(spark, sf, "benchmark")),
