@@ -12,7 +12,10 @@ Corpus order is then settled in two steps instead of by sorting every suffix:
 1. Parse. A phrase that occurs twice has all its windows repeated; one whose
    trigger key is unique has none. Both are settled by counts over the parse.
 2. Dictionary. Among the distinct phrases that share a key and differ, each is
-   taken once, however often it occurs, and its windows are compared by hash.
+   taken once, however often it occurs, and cut into blocks of BLOCK windows at
+   fixed distances from its trigger. Equal blocks have all windows repeated; a
+   block whose core, the bytes that all its windows share, is unique has none;
+   the windows of the others, at the very edges of repeats, are compared by hash.
 
 So highly repetitive text costs a row for each phrase, about WINDOW / 3 bytes
 apart, and only distinct phrases at the edges of repeats are opened. Hashes have
@@ -38,6 +41,7 @@ from .store import materialize
 WINDOW = 200
 KEY = 64
 GRAM = 16
+BLOCK = 16
 
 
 def sliding_least(values: np.ndarray, size: int) -> np.ndarray:
@@ -71,7 +75,7 @@ def phrases_of(run: K.Run, window: int = WINDOW, key: int = KEY, gram: int = GRA
 
 
 def parse(docs: DataFrame, window: int = WINDOW, key: int = KEY) -> DataFrame:
-    """(k, b, doc_id, lo, n): trigger key, phrase, document, and the phrase's first window and number of windows."""
+    """(k, b, doc_id, lo, n, t): trigger key, phrase, document, the phrase's first window and number of windows, and how far its trigger is from the first."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -82,52 +86,94 @@ def parse(docs: DataFrame, window: int = WINDOW, key: int = KEY) -> DataFrame:
                 k = cut.hash(trigger, trigger + key)
                 b = K.mix(cut.hash(lo, lo + count - 1 + window) + K.mix((trigger - lo).astype(K.U) << K.U(32) | count.astype(K.U)))
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(K.signed(k)), pa.array(K.signed(b)), pa.array(ids[run.first + text]), pa.array((lo - run.starts[text]).astype(np.int32)), pa.array(count.astype(np.int32))],
-                    ["k", "b", "doc_id", "lo", "n"])
+                    [pa.array(K.signed(k)), pa.array(K.signed(b)), pa.array(ids[run.first + text]), pa.array((lo - run.starts[text]).astype(np.int32)), pa.array(count.astype(np.int32)), pa.array((trigger - lo).astype(np.int32))],
+                    ["k", "b", "doc_id", "lo", "n", "t"])
 
-    return docs.where("doc_id is not null").select("doc_id", "text").mapInArrow(kernel, "k long, b long, doc_id long, lo int, n int")
+    return docs.where("doc_id is not null").select("doc_id", "text").mapInArrow(kernel, "k long, b long, doc_id long, lo int, n int, t int")
 
 
-def opened(docs: DataFrame, reps: DataFrame, window: int = WINDOW) -> DataFrame:
-    """(h, b, single, doc_id, place): the windows of the phrases in `reps` (doc_id, parts)."""
+def _parts(batch: pa.RecordBatch, run: K.Run, names: tuple[str, ...]) -> list[np.ndarray]:
+    """For every part of a run's texts: the text it is in, then the named fields."""
+    sub = batch.column("parts").slice(run.first, len(run))
+    flat = sub.flatten()
+    return [np.repeat(np.arange(len(run)), np.asarray(sub.value_lengths())), *(flat.field(x).to_numpy(zero_copy_only=False) for x in names)]
+
+
+def _each(lo: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(part, place) of every window of parts that start at lo and have n windows."""
+    part = np.repeat(np.arange(len(lo)), n)
+    return part, lo[part] + np.arange(len(part)) - np.repeat(np.cumsum(n) - n, n)
+
+
+def blocks(docs: DataFrame, phrases: DataFrame, window: int = WINDOW, block: int = BLOCK) -> DataFrame:
+    """(core, f, b, single, doc_id, lo, n): the blocks of the phrases in `phrases` (doc_id, parts), by their cores and whole bytes."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids, parts = batch.column("doc_id").to_numpy(zero_copy_only=False), batch.column("parts")
+            ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
             for run in K.runs(batch.column("text")):
-                sub = parts.slice(run.first, len(run))
-                owner = np.repeat(np.arange(len(run)), np.asarray(sub.value_lengths()))
-                flat = sub.flatten()
-                lo, n, b, single = (flat.field(x).to_numpy(zero_copy_only=False) for x in ("lo", "n", "b", "single"))
-                each = np.repeat(np.arange(len(lo)), n)
-                place = lo[each] + np.arange(len(each)) - np.repeat(np.cumsum(n) - n, n)
-                at = run.starts[owner[each]] + place
+                owner, lo, n, t, b, single = _parts(batch, run, ("lo", "n", "t", "b", "single"))
+                part, place = _each(lo.astype(np.int64), n)
+                away = t[part] - (place - lo[part])
+                first, count = K.grouped(part * (1 << 20) + away // block)
+                part, place, away = part[first], place[first], away[first]
+                begin, nth = run.starts[owner[part]] + place, away // block
+                cut = K.Stretches(K.BYTE_CODE[run.data])
+                inner = begin + away - nth * block
+                core = K.mix(cut.hash(inner, inner + window - block + 1) + nth.astype(K.U))
+                f = K.mix(cut.hash(begin, begin + count - 1 + window) + K.mix(away.astype(K.U) << K.U(32) | count.astype(K.U)))
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(K.signed(core)), pa.array(K.signed(f)), pa.array(b[part]), pa.array(single[part]), pa.array(ids[run.first + owner[part]]), pa.array(place.astype(np.int32)), pa.array(count.astype(np.int32))],
+                    ["core", "f", "b", "single", "doc_id", "lo", "n"])
+
+    joined = docs.select("doc_id", "text").join(phrases, "doc_id")
+    return joined.select("doc_id", "text", "parts").mapInArrow(kernel, "core long, f long, b long, single boolean, doc_id long, lo int, n int")
+
+
+def opened(docs: DataFrame, parts: DataFrame, window: int = WINDOW) -> DataFrame:
+    """(h, f, single, doc_id, place): the windows of the blocks in `parts` (doc_id, parts)."""
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
+            for run in K.runs(batch.column("text")):
+                owner, lo, n, f, single = _parts(batch, run, ("lo", "n", "f", "single"))
+                part, place = _each(lo.astype(np.int64), n)
+                at = run.starts[owner[part]] + place
                 h = K.Stretches(K.BYTE_CODE[run.data]).hash(at, at + window)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(K.signed(h)), pa.array(b[each]), pa.array(single[each]), pa.array(ids[run.first + owner[each]]), pa.array(place.astype(np.int32))],
-                    ["h", "b", "single", "doc_id", "place"])
+                    [pa.array(K.signed(h)), pa.array(f[part]), pa.array(single[part]), pa.array(ids[run.first + owner[part]]), pa.array(place.astype(np.int32))],
+                    ["h", "f", "single", "doc_id", "place"])
+
+    joined = docs.select("doc_id", "text").join(parts, "doc_id")
+    return joined.select("doc_id", "text", "parts").mapInArrow(kernel, "h long, f long, single boolean, doc_id long, place int")
+
 
-    # A repeated row of a document is opened once.
-    joined = docs.select("doc_id", "text").join(reps, "doc_id")
-    return joined.select("doc_id", "text", "parts").mapInArrow(kernel, "h long, b long, single boolean, doc_id long, place int")
+def _by_document(rows: DataFrame, *fields: str) -> DataFrame:
+    return rows.groupBy("doc_id").agg(F.collect_list(F.struct(*fields)).alias("parts"))
 
 
 def repeated(docs: DataFrame, window: int = WINDOW, key: int = KEY) -> DataFrame:
     """(doc_id, spans array<struct<lo, stop>>): stretches of bytes, places in the text, covered by repeated windows."""
+    stop = (F.col("lo") + F.col("n") - 1 + window).alias("stop")
     parsed = parse(docs, window, key)
     keys = materialize(parsed.groupBy("k").agg(F.count("*").alias("c")).where("c > 1").select("k"), "keys")
     found = materialize(parsed.join(keys, "k", "left_semi"), "phrases")
-    rep = F.min(F.struct("doc_id", "lo", "n", "k")).alias("rep")
-    words = materialize(found.groupBy("b").agg(F.count("*").alias("c"), rep), "dictionary")
-    whole = found.join(words.where("c > 1").select("b"), "b", "left_semi").select("doc_id", "lo", (F.col("lo") + F.col("n") - 1 + window).alias("stop"))
+    words = materialize(found.groupBy("b").agg(F.count("*").alias("c"), F.min(F.struct("doc_id", "lo", "n", "t", "k")).alias("rep")), "dictionary")
+    whole = found.join(words.where("c > 1").select("b"), "b", "left_semi").select("doc_id", "lo", stop)
     mixed = materialize(words.groupBy("rep.k").agg(F.count("*").alias("c")).where("c > 1").select("k"), "mixed")
-    single = (F.col("c") == 1).alias("single")
-    reps = (words.select("b", single, "rep.*").join(mixed, "k", "left_semi")
-            .groupBy("doc_id").agg(F.collect_list(F.struct("lo", "n", "b", "single")).alias("parts")))
-    dense = materialize(opened(docs, reps, window), "windows")
-    twice = materialize(dense.groupBy("h").agg(F.min("b").alias("x"), F.max("b").alias("y")).where("x != y").select("h"), "twice")
-    edges = dense.where("single").join(twice, "h", "left_semi").select("doc_id", F.col("place").alias("lo"), (F.col("place") + window).alias("stop"))
-    return whole.unionByName(edges).groupBy("doc_id").agg(F.collect_list(F.struct("lo", "stop")).alias("spans"))
+    edge = words.select("b", (F.col("c") == 1).alias("single"), "rep.*").join(mixed, "k", "left_semi")
+    cut = materialize(blocks(docs, _by_document(edge, "lo", "n", "t", "b", "single"), window), "blocks")
+    # One entry for each distinct block, with the number of phrases that hold it.
+    distinct = materialize(cut.groupBy("core", "f").agg(F.min("b").alias("x"), F.max("b").alias("y"), F.min(F.struct("doc_id", "lo", "n", "single")).alias("rep")), "distinct")
+    equal = materialize(distinct.where("x != y").select("f"), "equal")
+    inner = cut.where("single").join(equal, "f", "left_semi").select("doc_id", "lo", stop)
+    near = materialize(distinct.groupBy("core").agg(F.count("*").alias("c")).where("c > 1").select("core"), "cores")
+    last = distinct.join(near, "core", "left_semi").select("f", (F.col("rep.single") & (F.col("x") == F.col("y"))).alias("single"), "rep.doc_id", "rep.lo", "rep.n")
+    dense = materialize(opened(docs, _by_document(last, "lo", "n", "f", "single"), window), "windows")
+    twice = materialize(dense.groupBy("h").agg(F.min("f").alias("x"), F.max("f").alias("y")).where("x != y").select("h"), "twice")
+    outer = dense.where("single").join(twice, "h", "left_semi").select("doc_id", F.col("place").alias("lo"), (F.col("place") + window).alias("stop"))
+    return whole.unionByName(inner).unionByName(outer).groupBy("doc_id").agg(F.collect_list(F.struct("lo", "stop")).alias("spans"))
 
 
 def cut_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
