@@ -12,13 +12,18 @@ where r, c ~ Gamma(2, 1) and beta ~ U(0, 1) belong to the slot. A slot has one
 weight, so ln a is tabulated once and a document's sample is a minimum over
 table rows. ROWS samples make a band; documents that agree on a band are candidates.
 
-Exact copies are collapsed first. In each band bucket every member is paired
-with a leader, not with all others; members that the leader does not accept get
-another leader, compared with the whole bucket, until none is left. A pair is a
-link if its weighted Jaccard similarity, from the whole texts, is THRESHOLD or
-more, under the TF-IDF weights or under plain term frequencies (in a large group
-of copies the shared shingles are common and would otherwise count for little).
-Classes are the connected components of the links.
+Exact copies are collapsed first. Then, in two steps and never by all pairs:
+
+1. Every member of a band bucket is paired with the bucket's leader, the member
+   that shares most buckets, and the pairs are verified.
+2. Where a bucket still holds several classes, its members' longer sketches are
+   compared in blocks of BLOCK members, and pairs of different classes whose
+   sketches agree in ESTIMATE or more are verified too.
+
+A pair is a link if its weighted Jaccard similarity, from the whole texts, is
+THRESHOLD or more, under the TF-IDF weights or under plain term frequencies (in a
+large group of copies the shared shingles are common and would otherwise count
+for little). Classes are the connected components of the links.
 
 Defined results: texts without words are each a class of their own; texts of one
 to four words have one shingle, all their words; repeated rows share a class; a
@@ -44,6 +49,9 @@ THRESHOLD = 0.8
 BANDS, ROWS = 25, 4
 SLOT_BITS = 17
 SLOTS = 1 << SLOT_BITS
+#: Samples of the longer sketch, and the agreement asked of it: four standard deviations under the threshold.
+SKETCH, ESTIMATE = 192, 0.68
+BLOCK = 256
 SEED = 20_240_601
 
 
@@ -102,12 +110,12 @@ def uniform(slot: np.ndarray, stream: int) -> np.ndarray:
     return ((x >> K.U(11)).astype(np.float64) + 0.5) / (1 << 53)
 
 
-def sample_table(weights: np.ndarray, samples: int) -> np.ndarray:
-    """ln a for every slot and sample."""
+def sample_table(weights: np.ndarray, samples: int, first: int = 0) -> np.ndarray:
+    """ln a for every slot and each sample from number `first` on."""
     slot, out = np.arange(len(weights)), np.empty((len(weights), samples), np.float32)
     log_w = np.log(np.maximum(weights.astype(np.float64), 1e-12))
     for j in range(samples):
-        u = [uniform(slot, 5 * j + i) for i in range(5)]
+        u = [uniform(slot, 5 * (first + j) + i) for i in range(5)]
         r, c, beta = -np.log(u[0] * u[1]), -np.log(u[2] * u[3]), u[4]
         t = np.floor(log_w / r + beta)
         out[:, j] = np.log(c) - r * (t - beta + 1)
@@ -115,8 +123,8 @@ def sample_table(weights: np.ndarray, samples: int) -> np.ndarray:
 
 
 @lru_cache(maxsize=1)
-def _table_of(weights: bytes, samples: int) -> np.ndarray:
-    return sample_table(np.frombuffer(weights, np.float32), samples)
+def _table_of(weights: bytes, samples: int, first: int = 0) -> np.ndarray:
+    return sample_table(np.frombuffer(weights, np.float32), samples, first)
 
 
 def signatures(docs: DataFrame, weights: np.ndarray) -> DataFrame:
@@ -182,52 +190,81 @@ def verified(pairs: DataFrame, texts: DataFrame, weights: np.ndarray, threshold:
         return materialize(joined.select("a", "b", "a_text", "b_text").mapInArrow(kernel, "a long, b long, linked boolean"), "judged")
 
 
+def sketches(texts: DataFrame, weights: np.ndarray) -> DataFrame:
+    """(id, sketch): the samples of the longer sketch, as the bits of their least values."""
+    shared = texts.sparkSession.sparkContext.broadcast(weights.tobytes())
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ln_a = _table_of(shared.value, SKETCH, BANDS * ROWS)
+        for batch in batches:
+            for run in K.runs(batch.column("text"), K.CHUNK // 4):
+                text, element = elements(run)
+                first, _ = K.grouped(text)
+                least = np.minimum.reduceat(ln_a[slot_of(element)], first, axis=0) if len(first) else np.zeros((0, SKETCH), np.float32)
+                yield pa.RecordBatch.from_arrays([batch.column("id").take(pa.array(run.first + text[first])), pa.array([x.tobytes() for x in least], pa.binary())], ["id", "sketch"])
+
+    return texts.select("id", "text").mapInArrow(kernel, "id long, sketch binary")
+
+
+def _alike(key: tuple, table: pa.Table) -> pa.Table:
+    """Pairs of different classes whose sketches agree enough, within one block or across two."""
+    i, j = key[2].as_py(), key[3].as_py()
+    ids, cls, block = (table.column(c).to_numpy() for c in ("id", "class", "block"))
+    sketch = np.frombuffer(b"".join(table.column("sketch").to_pylist()), np.uint32).reshape(len(ids), SKETCH)
+    left, right = np.flatnonzero(block == i), np.flatnonzero(block == j)
+    a, b = [], []
+    for x in left:
+        other = right[(cls[right] != cls[x]) & ((ids[right] > ids[x]) | (i != j))]
+        other = other[(sketch[other] == sketch[x]).mean(axis=1) >= ESTIMATE]
+        a.append(np.minimum(ids[x], ids[other]))
+        b.append(np.maximum(ids[x], ids[other]))
+    none = np.zeros(0, np.int64)
+    return pa.table({"a": np.concatenate([none, *a]), "b": np.concatenate([none, *b])})
+
+
+def across_classes(members: DataFrame, known: DataFrame, texts: DataFrame, weights: np.ndarray) -> DataFrame:
+    """(a, b): candidate pairs of different classes in the buckets of `members` (id, band, key, n); `known` are the links so far."""
+    roots = components(known)
+    named = members.where("n > 2").join(roots.withColumnRenamed("v", "id"), "id", "left").select("id", "band", "key", "n", F.coalesce("root", "id").alias("class"))
+    named = materialize(named, "named")
+    mixed = materialize(named.groupBy("band", "key").agg(F.min("class").alias("lo"), F.max("class").alias("hi")).where("lo < hi").select("band", "key"), "mixed")
+    named = materialize(named.join(mixed, ["band", "key"], "left_semi"), "named")
+    own = materialize(sketches(texts.join(named.select("id").distinct(), "id", "left_semi"), weights), "sketches")
+    count = F.ceil(F.col("n") / BLOCK).cast("int")
+    placed = named.withColumn("block", F.pmod(F.xxhash64("id"), count).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), count - 1)))
+    groups = placed.select("id", "class", "band", "key", "block", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j")).join(own, "id")
+    return groups.groupBy("band", "key", "i", "j").applyInArrow(_alike, "a long, b long").distinct()
+
+
 def links(docs: DataFrame, reps: DataFrame, weights: np.ndarray, threshold: float = THRESHOLD) -> DataFrame:
     """(a, b), a < b: verified pairs among the representatives `reps` (id, bands) that connect every bucket's similar members."""
     keys = reps.select("id", F.posexplode("bands").alias("band", "key"))
-    crowded = materialize(keys.groupBy("band", "key").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo < hi").select("band", "key"), "buckets")
-    members = materialize(keys.join(crowded, ["band", "key"], "left_semi"), "members")
-    involved = materialize(members.select("id").distinct(), "involved")
-    source = docs.select(F.col("doc_id").alias("id"), "text").join(involved, "id", "left_semi")
+    crowded = materialize(keys.groupBy("band", "key").agg(F.count("*").alias("n")).where("n > 1"), "buckets")
+    members = materialize(keys.join(crowded, ["band", "key"]), "members")
+    central = materialize(members.groupBy("id").agg(F.sum("n").alias("c")), "central")
+    source = docs.select(F.col("doc_id").alias("id"), "text").join(central.select("id"), "id", "left_semi")
     texts = materialize(source.groupBy("id").agg(F.min("text").alias("text")), "texts")
-    open_ = members
-    judged = None
-    while True:
-        # Every fifth band picks its leader by hash, the others by id, so that one large group meets several leaders.
-        rank = F.when(F.col("band") % 5 == 4, F.xxhash64("id", "band")).otherwise(F.col("id"))
-        leaders = open_.groupBy("band", "key").agg(F.min_by("id", F.struct(rank, "id")).alias("leader"))
-        leaders = materialize(leaders, "leaders")
-        pairs = members.join(leaders, ["band", "key"]).where("id != leader").select(F.least("id", "leader").alias("a"), F.greatest("id", "leader").alias("b")).distinct()
-        if judged is not None:
-            pairs = pairs.join(judged.select("a", "b"), ["a", "b"], "left_anti")
-        pairs = materialize(pairs, "pairs")
-        if not pairs.isEmpty():
-            now = verified(pairs, texts, weights, threshold)
-            judged = now if judged is None else materialize(judged.unionByName(now), "judged")
-        led = open_.join(leaders, ["band", "key"]).where("id != leader").withColumn("a", F.least("id", "leader")).withColumn("b", F.greatest("id", "leader"))
-        refused = judged.where("not linked").select("a", "b") if judged is not None else None
-        if refused is None:
-            return pairs
-        open_ = materialize(led.join(refused, ["a", "b"], "left_semi").select("id", "band", "key"), "open")
-        if open_.isEmpty():
-            return judged.where("linked").select("a", "b")
+    leaders = materialize(members.join(central, "id").groupBy("band", "key").agg(F.min_by("id", F.struct(-F.col("c"), F.col("id"))).alias("leader")), "leaders")
+    pairs = members.join(leaders, ["band", "key"]).where("id != leader").select(F.least("id", "leader").alias("a"), F.greatest("id", "leader").alias("b")).distinct()
+    first = verified(materialize(pairs, "pairs"), texts, weights, threshold)
+    known = first.where("linked").select("a", "b")
+    more = across_classes(members, known, texts, weights).join(first.select("a", "b"), ["a", "b"], "left_anti")
+    second = verified(materialize(more, "pairs"), texts, weights, threshold)
+    return known.unionByName(second.where("linked").select("a", "b"))
 
 
 def classes(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """(doc_id, class_id, n_copies, n_links) of every row: the smallest id of its class, the exact copies of its text, and the links found from its text."""
+    """(doc_id, class_id, n_copies) of every row: the smallest id of its class, and the number of exact copies of its text."""
     weights = slot_weights(slot_totals(docs))
     signed = materialize(signatures(docs, weights), "signatures")
     known = signed.where("doc_id is not null and size(bands) > 0")
     reps = materialize(known.groupBy("copy").agg(F.min("doc_id").alias("id"), F.count("*").alias("n_copies"), F.first("bands").alias("bands")), "copies")
-    found = links(docs, reps.select("id", "bands"), weights, threshold)
-    roots = components(found)
-    degree = found.select(F.explode(F.array("a", "b")).alias("v")).groupBy("v").agg(F.count("*").alias("n_links"))
-    named = materialize(reps.select("copy", "id", "n_copies").join(roots.withColumnRenamed("v", "id"), "id", "left").join(degree.withColumnRenamed("v", "id"), "id", "left")
-                        .select("copy", F.coalesce("root", "id").alias("root"), "n_copies", F.coalesce("n_links", F.lit(0).cast("bigint")).alias("n_links")), "classes")
+    roots = components(links(docs, reps.select("id", "bands"), weights, threshold))
+    named = materialize(reps.select("copy", "id", "n_copies").join(roots.withColumnRenamed("v", "id"), "id", "left")
+                        .select("copy", F.coalesce("root", "id").alias("root"), "n_copies"), "classes")
     worded = F.when(F.size("bands") > 0, F.col("copy"))
     out = signed.select("doc_id", worded.alias("copy")).join(named, "copy", "left")
-    return out.select("doc_id", F.when(F.col("doc_id").isNotNull(), F.coalesce("root", "doc_id")).alias("class_id"),
-                      F.coalesce("n_copies", F.lit(1).cast("bigint")).alias("n_copies"), F.coalesce("n_links", F.lit(0).cast("bigint")).alias("n_links"))
+    return out.select("doc_id", F.when(F.col("doc_id").isNotNull(), F.coalesce("root", "doc_id")).alias("class_id"), F.coalesce("n_copies", F.lit(1).cast("bigint")).alias("n_copies"))
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
