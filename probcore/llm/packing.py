@@ -36,48 +36,32 @@ from .store import materialize
 
 CAPACITY = 2048
 END_ID = 0
-VOCABULARY = "byte_bpe_50k.json"
-#: Pieces of text whose ids a worker remembers.
-REMEMBERED = 400_000
+VOCABULARY, RANKS = "byte_bpe_50k.json", "byte_bpe_50k.tiktoken"
 SPECIAL = "<|endoftext|>"
 
 
-def vocabulary_path() -> str:
-    from probcore import _tokenizer_assets
-
-    return _tokenizer_assets.path(VOCABULARY)
-
-
 @lru_cache(maxsize=2)
-def _encoder(path: str | None):
+def _encoder(vocabulary: str | None, ranks: str | None):
     """A function from a text to its ids as little-endian 32-bit words.
 
-    The vocabulary's first step cuts a text into pieces by a pattern and encodes
-    each by itself, so the ids of a piece are looked up where it came before.
+    The rank file holds the vocabulary of the JSON file, and its encoder gives the
+    same ids in less time; only the name of a special token means more in the latter.
     """
+    import base64
+
     from probcore import _tokenizer_assets
-    import regex
+    import tiktoken
     from tokenizers import Tokenizer
 
-    tokenizer = Tokenizer.from_file(path or vocabulary_path())
-    cut = regex.compile(_tokenizer_assets.PATTERN).findall
-    known: dict[str, bytes] = {}
-
-    def ids(text: str) -> bytes:
-        return np.asarray(tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+    full = Tokenizer.from_file(vocabulary or _tokenizer_assets.path(VOCABULARY))
+    with open(ranks or _tokenizer_assets.path(RANKS), "rb") as lines:
+        merges = {base64.b64decode(token): int(rank) for token, rank in map(bytes.split, lines)}
+    fast = tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=merges, special_tokens={}).encode_ordinary
 
     def encode(text: str) -> bytes:
         if SPECIAL in text:
-            return ids(text)
-        parts = cut(text)
-        new = [p for p in set(parts) if p not in known]
-        if new:
-            if len(known) + len(new) > REMEMBERED:
-                known.clear()
-                new = list(set(parts))
-            for p, e in zip(new, tokenizer.encode_batch_fast(new, add_special_tokens=False), strict=True):
-                known[p] = np.asarray(e.ids, "<u4").tobytes()
-        return b"".join(map(known.__getitem__, parts))
+            return np.asarray(full.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+        return np.asarray(fast(text), "<u4").tobytes()
 
     return encode
 
@@ -88,15 +72,12 @@ def cut_lengths(n: int, capacity: int = CAPACITY) -> list[int]:
     return ([head] if head else []) + [capacity] * (n // capacity)
 
 
-def tokenised(docs: DataFrame, capacity: int = CAPACITY, path: str | None = None) -> DataFrame:
+def tokenised(docs: DataFrame, capacity: int = CAPACITY, vocabulary: str | None = None, ranks: str | None = None) -> DataFrame:
     """doc_id, row, piece, start, length, ids_crc32 of every piece; row tells rows of one doc_id apart."""
     end = np.asarray([END_ID], "<u4").tobytes()
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import os
-
-        os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        encode = _encoder(path)
+        encode = _encoder(vocabulary, ranks)
         for batch in batches:
             out: list[tuple] = []
             for doc_id, row, text in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "row", "text")), strict=True):
@@ -234,11 +215,11 @@ def slots(bins: Bins) -> list[tuple[int, int, int, int, int]]:
     return out
 
 
-def pack(docs: DataFrame, capacity: int = CAPACITY, path: str | None = None) -> DataFrame:
+def pack(docs: DataFrame, capacity: int = CAPACITY, vocabulary: str | None = None, ranks: str | None = None) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, sequence_id, offset of every piece."""
     spark = docs.sparkSession
     slices = max(64, 4 * int(spark.conf.get("spark.sql.shuffle.partitions")))
-    pieces = materialize(tokenised(docs, capacity, path).withColumn("slice", F.pmod(F.xxhash64("doc_id", "row", "piece"), F.lit(slices)).cast("int")), "pieces")
+    pieces = materialize(tokenised(docs, capacity, vocabulary, ranks).withColumn("slice", F.pmod(F.xxhash64("doc_id", "row", "piece"), F.lit(slices)).cast("int")), "pieces")
     counts = materialize(pieces.groupBy("length", "slice").agg(F.count("*").alias("n")), "lengths")
     lengths = {r["length"]: r["n"] for r in counts.groupBy("length").agg(F.sum("n").alias("n")).collect()}
     plan = np.array(slots(solve(lengths, capacity)), np.int64).reshape(-1, 5)
