@@ -41,9 +41,9 @@ BASE = 2 ** 0.5
 PROBES = 4
 BITS_PER_KEY = 8
 MAX_BITS = 1 << 30
-HEAD_WORDS = 1 << 21
+HEAD_WORDS = 1 << 20
 PRIOR = 1000.0
-FLUSH = 2_000_000
+FLUSH = 1_000_000
 END = K.mix(np.array([0xE0D], K.U))
 
 
@@ -260,6 +260,7 @@ def score(docs: DataFrame, head_words: int = HEAD_WORDS) -> DataFrame:
     rows = folded.withColumn("row", F.monotonically_increasing_id())
     scored = materialize(rows.select("doc_id", "held_out", "row", "text").mapInArrow(
         kernel, "doc_id long, held_out boolean, row long, n_tokens long, n_known long, base double, score double, tail array<long>, tail_n array<long>"), "scored")
+    shared.destroy()
     tail = materialize(word_counts(counts, 1, least), "tail")
     each = scored.where(F.size("tail") > 0).select("row", F.explode(F.arrays_zip(F.col("tail").alias("code"), F.col("tail_n").alias("k"))).alias("t")).select("row", "t.code", "t.k")
     found = each.join(tail, "code").groupBy("row").agg(F.sum("k").alias("k"), F.sum(F.col("k") * F.log10(F.col("n") + 0.5)).alias("more"))

@@ -187,7 +187,9 @@ def verified(pairs: DataFrame, texts: DataFrame, weights: np.ndarray, threshold:
     right = pairs.join(texts.select(F.col("id").alias("b"), F.col("text").alias("b_text")), "b")
     joined = right.join(texts.select(F.col("id").alias("a"), F.col("text").alias("a_text")), "a")
     with setting(spark, "spark.sql.execution.arrow.maxRecordsPerBatch", "256"):
-        return materialize(joined.select("a", "b", "a_text", "b_text").mapInArrow(kernel, "a long, b long, linked boolean"), "judged")
+        out = materialize(joined.select("a", "b", "a_text", "b_text").mapInArrow(kernel, "a long, b long, linked boolean"), "judged")
+    shared.destroy()
+    return out
 
 
 def sketches(texts: DataFrame, weights: np.ndarray) -> DataFrame:
