@@ -268,3 +268,37 @@ def work_counts(table: DataFrame, method: str) -> DataFrame:
     rows = table.where(F.size("counts") > 0)
     total = [(F.max if n == "largest_task" else F.sum)(F.element_at("counts", n)).alias(n) for n in COUNTS]
     return rows.groupBy("k").agg(*total).select(F.lit(method).alias("method"), "k", *COUNTS)
+
+
+def local_cores(adjacency: dict[int, dict[int, float]]) -> dict[int, int]:
+    """Core numbers of one small graph, by removing a vertex of least degree at a time."""
+    degree = {u: len(n) for u, n in adjacency.items()}
+    heap = [(d, u) for u, d in degree.items()]
+    heapq.heapify(heap)
+    out, top = {}, 0
+    while heap:
+        d, u = heapq.heappop(heap)
+        if u in out or d != degree[u]:
+            continue
+        top = max(top, d)
+        out[u] = top
+        for v in adjacency[u]:
+            if v not in out:
+                degree[v] -= 1
+                heapq.heappush(heap, (degree[v], v))
+    return out
+
+
+def decompose_groups(edges: DataFrame, group: str, ks, method: str = "opt") -> DataFrame:
+    """(group, k, vertex, eta) of many independent graphs that each fit a task: rows (group, src, dst, p)."""
+    plan, ks = PLANS[method], tuple(sorted(set(ks)))
+    kind = dict(edges.dtypes)[group]
+
+    def run(key: tuple, table: pa.Table) -> pa.Table:
+        src, dst, p = (table.column(c).to_numpy() for c in ("src", "dst", "p"))
+        cores = local_cores(_adjacency(src, dst, p))
+        ec = np.array([min(cores[a], cores[b]) for a, b in zip(src.tolist(), dst.tolist(), strict=True)], np.int64)
+        done = _task(plan, ks)(table.select(["src", "dst", "p"]).append_column("ec", pa.array(ec)))
+        return pa.table({group: pa.array([key[0].as_py()] * len(done), table.schema.field(group).type), "k": done.column("k"), "vertex": done.column("vertex"), "eta": done.column("eta")})
+
+    return edges.select(group, "src", "dst", "p").groupBy(group).applyInArrow(run, f"{group} {kind}, k int, vertex long, eta double")
