@@ -1,4 +1,6 @@
 """All registered queries of the core engine and their SQL."""
 
-QUERIES: dict = {}
-SQL: dict = {}
+from .queries import probability  # noqa: F401
+from .queries.base import QUERIES, SQL
+
+__all__ = ["QUERIES", "SQL"]
