@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .store import materialize
+from .store import materialize, setting
 
 FOLDS, HELD_OUT = 5, 1
 BASE = 2 ** 0.5
@@ -44,6 +44,8 @@ MAX_BITS = 1 << 30
 HEAD_WORDS = 1 << 20
 PRIOR = 1000.0
 FLUSH = 1_000_000
+#: Rows of segments in one Arrow batch, and n-grams in one stored row: what bounds the buffers of readers and writers.
+SLICE, STORED = 32, 1 << 14
 END = K.mix(np.array([0xE0D], K.U))
 
 
@@ -90,15 +92,16 @@ def _u64(column: pa.Array) -> np.ndarray:
 
 
 def count_ngrams(train: DataFrame, segments: int) -> DataFrame:
-    """One row for each segment: sorted n-gram codes, their exact counts, and totals."""
+    """Rows of STORED n-grams at most, a segment's rows together: sorted codes, their exact counts, and in its first row its totals."""
 
-    def flush(codes: list[np.ndarray], grams: list[np.ndarray]) -> pa.RecordBatch:
+    def flush(codes: list[np.ndarray], grams: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
         sides = []
         for parts in (codes, grams):
             h, n = np.unique(np.concatenate(parts), return_counts=True)
             n, cut = n.astype(np.uint64), np.searchsorted(segment_of(h, segments), np.arange(segments + 1))
             sides += [[x[cut[i]:cut[i + 1]].tobytes() for i in range(segments)] for x in (h, n)]
-        return pa.RecordBatch.from_arrays([pa.array(np.arange(segments, dtype=np.int32)), *(pa.array(x, pa.binary()) for x in sides)], ["segment", "words", "word_n", "pairs", "pair_n"])
+        for i in range(0, segments, SLICE):
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(i, min(i + SLICE, segments), dtype=np.int32)), *(pa.array(x[i:i + SLICE], pa.binary()) for x in sides)], ["segment", "words", "word_n", "pairs", "pair_n"])
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codes, grams, held = [], [], 0
@@ -109,10 +112,10 @@ def count_ngrams(train: DataFrame, segments: int) -> DataFrame:
                 grams.append(pairs(code))
                 held += len(code)
                 if held >= FLUSH:
-                    yield flush(codes, grams)
+                    yield from flush(codes, grams)
                     codes, grams, held = [], [], 0
         if held:
-            yield flush(codes, grams)
+            yield from flush(codes, grams)
 
     def gather(key: tuple, tables: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = list(tables)
@@ -121,10 +124,12 @@ def count_ngrams(train: DataFrame, segments: int) -> DataFrame:
         p, pn = summed(col("pairs"), col("pair_n"))
         keys = int((level_of(wn) + 1).sum() + (level_of(pn) + 1).sum())
         size = np.bincount(np.log2(wn.astype(np.float64)).astype(np.int64), minlength=64).tolist()
-        yield pa.RecordBatch.from_arrays(
-            [pa.array([key[0].as_py()], pa.int32()), *(pa.array([x.tobytes()], pa.binary()) for x in (w, wn, p, pn)), pa.array([len(w)], pa.int64()),
-             pa.array([int(wn.sum())], pa.int64()), pa.array([keys], pa.int64()), pa.array([size], pa.list_(pa.int64()))],
-            ["segment", "words", "word_n", "pairs", "pair_n", "distinct", "total", "keys", "by_log2"])
+        for i in range(0, max(len(w), len(p), 1), STORED):
+            cut = [pa.array([x[i:i + STORED].tobytes()], pa.binary()) for x in (w, wn, p, pn)]
+            told = [len(w), int(wn.sum()), keys] if i == 0 else [0, 0, 0]
+            yield pa.RecordBatch.from_arrays(
+                [pa.array([key[0].as_py()], pa.int32()), *cut, *(pa.array([x], pa.int64()) for x in told), pa.array([size if i == 0 else []], pa.list_(pa.int64()))],
+                ["segment", "words", "word_n", "pairs", "pair_n", "distinct", "total", "keys", "by_log2"])
 
     packed = train.select("text").mapInArrow(kernel, PACKED)
     return packed.groupBy("segment").applyInArrow(gather, PACKED + ", distinct long, total long, keys long, by_log2 array<long>")
@@ -147,14 +152,13 @@ class LogFrequencyFilter:
         return x, (x >> K.U(33)) | K.U(1)
 
     @classmethod
-    def stretch(cls, h: np.ndarray, n: np.ndarray, bits: int) -> np.ndarray:
-        """The bytes of one segment's stretch for its n-grams and counts."""
-        on, level = np.zeros(bits, bool), level_of(n)
+    def mark(cls, on: np.ndarray, h: np.ndarray, n: np.ndarray) -> None:
+        """Set the bits of n-grams and their counts in one segment's stretch."""
+        level = level_of(n)
         for q in range(int(level.max(initial=-1)) + 1):
             x, step = cls.probe(h[level >= q], q)
             for j in range(PROBES):
-                on[((x + K.U(j) * step) % K.U(bits)).astype(np.int64)] = True
-        return np.packbits(on, bitorder="little")
+                on[((x + K.U(j) * step) % K.U(len(on))).astype(np.int64)] = True
 
     def counts(self, h: np.ndarray) -> np.ndarray:
         """Estimated counts: 0, or the middle of the highest level in an unbroken run of levels found."""
@@ -184,16 +188,30 @@ def build_filter(counts: DataFrame, segments: int, keys: int) -> LogFrequencyFil
     bits = max(64, min(keys * BITS_PER_KEY, MAX_BITS) // segments // 64 * 64)
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for i in range(len(batch)):
-                get = lambda name: np.frombuffer(batch.column(name)[i].as_buffer(), K.U)  # noqa: B023, E731
-                h, n = np.concatenate([get("words"), get("pairs")]), np.concatenate([get("word_n"), get("pair_n")])
-                yield pa.RecordBatch.from_arrays([batch.column("segment").slice(i, 1), pa.array([LogFrequencyFilter.stretch(h, n, bits).tobytes()], pa.binary())], ["segment", "bits"])
+        now, on = None, np.zeros(bits, bool)
+
+        def done() -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array([now], pa.int32()), pa.array([np.packbits(on, bitorder="little").tobytes()], pa.binary())], ["segment", "bits"])
 
+        for batch in batches:
+            for i, segment in enumerate(batch.column("segment").to_pylist()):
+                if segment != now:
+                    if now is not None:
+                        yield done()
+                    now = segment
+                    on[:] = False
+                for code, n in (("words", "word_n"), ("pairs", "pair_n")):
+                    LogFrequencyFilter.mark(on, *(np.frombuffer(batch.column(c)[i].as_buffer(), K.U) for c in (code, n)))
+        if now is not None:
+            yield done()
+
+    # Rows of a segment that were read by two tasks come as two stretches.
     data = np.zeros(segments * bits // 8, np.uint8)
-    for batch in counts.select("segment", "words", "word_n", "pairs", "pair_n").mapInArrow(kernel, "segment int, bits binary").toArrow().to_batches():
+    with setting(counts.sparkSession, "spark.sql.execution.arrow.maxRecordsPerBatch", "64"):
+        stretches = counts.select("segment", "words", "word_n", "pairs", "pair_n").mapInArrow(kernel, "segment int, bits binary").toArrow()
+    for batch in stretches.to_batches():
         for s, own in zip(batch.column("segment").to_pylist(), batch.column("bits"), strict=True):
-            data[s * bits // 8:(s + 1) * bits // 8] = np.frombuffer(own.as_buffer(), np.uint8)
+            data[s * bits // 8:(s + 1) * bits // 8] |= np.frombuffer(own.as_buffer(), np.uint8)
     return LogFrequencyFilter(data, segments, bits)
 
 
