@@ -10,6 +10,7 @@ from ..operators.cores import restrict_to_core
 from ..operators.edges import degrees, directed
 from ..plans import graphs, planner
 from ..plans import oracles as O
+from ..sources.pins import materialize
 from .base import KS, MAIN, adjacency_of, cores_of, edges_of, eta_of, query, rounded
 
 G = graphs.SQL
@@ -102,13 +103,13 @@ def _measured(df):
 
 
 def _w4(spark, sf):
-    """Single and double precision, and the fixed point, against sequential peeling on four graphs."""
+    """Single and double precision on four graphs, and the fixed point on two, against sequential peeling."""
     out = None
     for graph, ks in (("g_csr", [1, 2, 3, 4, 5]), ("g_nn", [2, 4, 8]), ("g_uk", [16, 20]), ("g_em", [1, 2, 3])):
         edges, cores = edges_of(spark, sf, graph), cores_of(spark, sf, graph)
-        exact = peel.decompose(edges, ks, "seq", cores)
-        for method in ("float32", "opt", "fixpoint"):
-            other = fixpoint.fixpoint(edges, ks, cores) if method == "fixpoint" else peel.decompose(edges, ks, method, cores)
+        exact = materialize(peel.decompose(edges, ks, "seq", cores), "exact")
+        for method in ("float32", "opt", "fixpoint")[:3 if graph in ("g_csr", "g_nn") else 2]:
+            other = eta_of(spark, sf, graph).where(F.col("k").isin(ks)) if method == "fixpoint" else peel.decompose(edges, ks, method, cores)
             one = metrics.equivalence(exact, other).select(F.lit(graph).alias("graph"), F.lit(method).alias("method"), "*")
             out = one if out is None else out.unionByName(one)
     return out

@@ -12,6 +12,7 @@ from collections.abc import Callable, Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..operators.fixpoint import fixpoint
 from ..operators.peel import decompose_groups
@@ -95,7 +96,7 @@ def to_table(stream: DataFrame, mode: str = "append") -> DataFrame:
         schema = stream.schema
     else:
         query = writer.foreachBatch(lambda batch, n: batch.withColumn("batch", F.lit(n)).write.mode("append").parquet(path)).start()
-        schema = stream.schema.add("batch", "int")
+        schema = T.StructType([*stream.schema.fields, T.StructField("batch", T.IntegerType())])
     query.awaitTermination()
     return spark.read.schema(schema).parquet(path)
 
