@@ -68,20 +68,27 @@ def candidates(docs: DataFrame, items: DataFrame, size: int = SHINGLE, threshold
     return hits.select("doc_id", "item_id", "text").distinct()
 
 
-def contained(docs: DataFrame, items: DataFrame, size: int = SHINGLE, threshold: float = THRESHOLD) -> DataFrame:
-    """doc_id, item_id, n_item, n_shared, containment of every pair at or over the threshold."""
+def verified(docs: DataFrame, items: DataFrame, size: int = SHINGLE, threshold: float = THRESHOLD) -> DataFrame:
+    """doc_id, text, item_id, n_item, n_shared, containment of every pair at or over the threshold."""
     found = candidates(docs, items, size, threshold)
     sets = items.select("item_id", shingles(F.col("text"), size).alias("want")).where(F.size("want") > 0)
     pairs = found.join(sets, "item_id").withColumn("n_shared", F.size(F.array_intersect("want", shingles(F.col("text"), size))).cast("bigint"))
     n = F.size("want").cast("bigint")
-    return (pairs.select("doc_id", "item_id", n.alias("n_item"), "n_shared", (F.col("n_shared") / n).alias("containment"))
-            .where(F.col("n_shared") >= F.lit(threshold) * F.col("n_item")).distinct())
+    return (pairs.select("doc_id", "text", "item_id", n.alias("n_item"), "n_shared", (F.col("n_shared") / n).alias("containment"))
+            .where(F.col("n_shared") >= F.lit(threshold) * F.col("n_item")))
+
+
+def contained(docs: DataFrame, items: DataFrame, size: int = SHINGLE, threshold: float = THRESHOLD) -> DataFrame:
+    """doc_id, item_id, n_item, n_shared, containment of every pair at or over the threshold."""
+    return verified(docs, items, size, threshold).drop("text").distinct()
 
 
 def remove_contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
-    """The rows of `docs` whose text holds no item, unchanged."""
-    bad = materialize(contained(docs, items).select(F.col("doc_id").alias("_bad")).distinct(), "contaminated")
-    return docs.join(bad, docs["doc_id"].eqNullSafe(bad["_bad"]), "left_anti")
+    """The rows of `docs` whose text holds no item, with all their columns unchanged; a row is known by its id and text."""
+    bad = materialize(verified(docs, items).select("doc_id", F.sha2("text", 256).alias("blob")).distinct(), "contaminated")
+    rows = docs.select(F.struct("*").alias("d"))
+    same = rows["d.doc_id"].eqNullSafe(bad["doc_id"]) & (F.sha2(rows["d.text"], 256) == bad["blob"])
+    return rows.join(bad, same, "left_anti").select("d.*")
 
 
 def oracle_sql(size: int = SHINGLE, threshold: float = THRESHOLD) -> str:

@@ -47,7 +47,7 @@ from .store import materialize, setting
 SHINGLE = 5
 THRESHOLD = 0.8
 BANDS, ROWS = 25, 4
-SLOT_BITS = 17
+SLOT_BITS = 16
 SLOTS = 1 << SLOT_BITS
 #: Samples of the longer sketch, and the agreement asked of it: four standard deviations under the threshold.
 SKETCH, ESTIMATE = 192, 0.68
@@ -134,7 +134,7 @@ def signatures(docs: DataFrame, weights: np.ndarray) -> DataFrame:
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ln_a = _table_of(shared.value, BANDS * ROWS)
         for batch in batches:
-            for run in K.runs(batch.column("text"), K.CHUNK // 2):
+            for run in K.runs(batch.column("text"), K.CHUNK // 4):
                 text, element = elements(run)
                 first, _ = K.grouped(text)
                 bands = [None] * len(run)
@@ -209,14 +209,16 @@ def sketches(texts: DataFrame, weights: np.ndarray) -> DataFrame:
 
 
 def _alike(key: tuple, table: pa.Table) -> pa.Table:
-    """Pairs of different classes whose sketches agree enough, within one block or across two."""
-    i, j = key[2].as_py(), key[3].as_py()
+    """Pairs of different classes whose sketches agree enough, within one block or across two; each in the first band that it shares."""
+    band, i, j = key[0].as_py(), key[2].as_py(), key[3].as_py()
     ids, cls, block = (table.column(c).to_numpy() for c in ("id", "class", "block"))
     sketch = np.frombuffer(b"".join(table.column("sketch").to_pylist()), np.uint32).reshape(len(ids), SKETCH)
+    bands = np.frombuffer(b"".join(table.column("bands").to_pylist()), ">i8").reshape(len(ids), BANDS)
     left, right = np.flatnonzero(block == i), np.flatnonzero(block == j)
     a, b = [], []
     for x in left:
         other = right[(cls[right] != cls[x]) & ((ids[right] > ids[x]) | (i != j))]
+        other = other[(bands[other] == bands[x]).argmax(axis=1) == band]
         other = other[(sketch[other] == sketch[x]).mean(axis=1) >= ESTIMATE]
         a.append(np.minimum(ids[x], ids[other]))
         b.append(np.maximum(ids[x], ids[other]))
@@ -224,14 +226,16 @@ def _alike(key: tuple, table: pa.Table) -> pa.Table:
     return pa.table({"a": np.concatenate([none, *a]), "b": np.concatenate([none, *b])})
 
 
-def across_classes(members: DataFrame, known: DataFrame, texts: DataFrame, weights: np.ndarray) -> DataFrame:
+def across_classes(reps: DataFrame, members: DataFrame, known: DataFrame, texts: DataFrame, weights: np.ndarray) -> DataFrame:
     """(a, b): candidate pairs of different classes in the buckets of `members` (id, band, key, n); `known` are the links so far."""
     roots = components(known)
     named = members.where("n > 2").join(roots.withColumnRenamed("v", "id"), "id", "left").select("id", "band", "key", "n", F.coalesce("root", "id").alias("class"))
     named = materialize(named, "named")
     mixed = materialize(named.groupBy("band", "key").agg(F.min("class").alias("lo"), F.max("class").alias("hi")).where("lo < hi").select("band", "key"), "mixed")
     named = materialize(named.join(mixed, ["band", "key"], "left_semi"), "named")
-    own = materialize(sketches(texts.join(named.select("id").distinct(), "id", "left_semi"), weights), "sketches")
+    packed = F.array_join(F.transform("bands", lambda x: F.lpad(F.hex(x), 16, "0")), "")
+    keys = reps.select("id", F.unhex(packed).alias("bands"))
+    own = materialize(sketches(texts.join(named.select("id").distinct(), "id", "left_semi"), weights).join(keys, "id"), "sketches")
     count = F.ceil(F.col("n") / BLOCK).cast("int")
     placed = named.withColumn("block", F.pmod(F.xxhash64("id"), count).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), count - 1)))
     groups = placed.select("id", "class", "band", "key", "block", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j")).join(own, "id")
@@ -250,7 +254,7 @@ def links(docs: DataFrame, reps: DataFrame, weights: np.ndarray, threshold: floa
     pairs = members.join(leaders, ["band", "key"]).where("id != leader").select(F.least("id", "leader").alias("a"), F.greatest("id", "leader").alias("b")).distinct()
     first = verified(materialize(pairs, "pairs"), texts, weights, threshold)
     known = first.where("linked").select("a", "b")
-    more = across_classes(members, known, texts, weights).join(first.select("a", "b"), ["a", "b"], "left_anti")
+    more = across_classes(reps, members, known, texts, weights).join(first.select("a", "b"), ["a", "b"], "left_anti")
     second = verified(materialize(more, "pairs"), texts, weights, threshold)
     return known.unionByName(second.where("linked").select("a", "b"))
 

@@ -139,9 +139,9 @@ def judge(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> D
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """The rows of `docs` that pass, unchanged."""
+    """The rows of `docs` that pass, with all their columns unchanged."""
     ratios = log_ratios(docs, trusted_ids(labels))
-    text = F.col("text")
-    judged = docs.withColumn("_c", let(words_of(text), lambda w: F.struct(F.size(w).alias("n"), repeated_words(w).alias("r"))))
-    fine = (F.col("_c.n") >= MIN_WORDS) & (100 * F.col("_c.r") <= REPEATED_SHARE * F.col("_c.n"))
-    return judged.where(fine).where(score(text, ratios) >= threshold).select(*[F.col(c) for c in docs.columns])
+    text = F.col("d.text")
+    rows = docs.select(F.struct("*").alias("d")).withColumn("c", let(words_of(text), lambda w: F.struct(F.size(w).alias("n"), repeated_words(w).alias("r"))))
+    fine = (F.col("c.n") >= MIN_WORDS) & (100 * F.col("c.r") <= REPEATED_SHARE * F.col("c.n"))
+    return rows.where(fine).where(score(text, ratios) >= threshold).select("d.*")

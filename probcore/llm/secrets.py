@@ -153,7 +153,7 @@ def redact(docs: DataFrame, rules=RULES, mark: str = "[REDACTED]") -> DataFrame:
     """
     found, _ = scan_documents(docs, rules)
     cuts = found.where(F.size("hits") > 0).groupBy("blob").agg(F.first("hits").alias("hits"))
-    text = F.col("text")
+    text = F.col("d.text")
     state = "struct<at:bigint,out:array<string>>"
     zero = F.struct(F.lit(0).cast("bigint").alias("at"), F.array().cast("array<string>").alias("out"))
 
@@ -166,14 +166,12 @@ def redact(docs: DataFrame, rules=RULES, mark: str = "[REDACTED]") -> DataFrame:
     def close(s: Column) -> Column:
         return F.concat(F.array_join(s["out"], ""), F.substring(text, (s["at"] + 1).cast("int"), F.length(text)))
 
-    named = docs.withColumn("_blob", F.sha2(F.coalesce(text, F.lit("")), 256))
-    joined = named.join(cuts.withColumnRenamed("blob", "_blob").withColumnRenamed("hits", "_hits"), "_blob", "left")
-    new = F.when(F.col("_hits").isNull(), text).otherwise(F.aggregate("_hits", zero.cast(state), step, close))
-    out = joined.withColumn("_new", new)
-    cols = [F.col("_new").alias(c) if c == "text" else
-            F.when(F.col("_hits").isNull(), F.col(c)).otherwise(F.length("_new").cast(t)).alias(c) if c == "n_chars" else F.col(c)
-            for c, t in docs.dtypes]
-    return out.select(*cols)
+    named = docs.select(F.struct("*").alias("d"), F.sha2(F.coalesce(F.col("text"), F.lit("")), 256).alias("blob"))
+    joined = named.join(cuts, "blob", "left")
+    clean = F.col("hits").isNull()
+    out = joined.withColumn("new", F.when(clean, text).otherwise(F.aggregate("hits", zero.cast(state), step, close)))
+    cols = {"text": F.col("new"), "n_chars": F.when(clean, F.col("d.n_chars")).otherwise(F.length("new")) if "n_chars" in docs.columns else None}
+    return out.select(*[(cols[c].cast(t) if c in cols else F.col(f"d.`{c}`")).alias(c) for c, t in docs.dtypes])
 
 
 def oracle_sql(rules=RULES) -> str:
