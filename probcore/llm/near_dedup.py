@@ -16,9 +16,11 @@ Exact copies are collapsed first. Then, in two steps and never by all pairs:
 
 1. Every member of a band bucket is paired with the bucket's leader, the member
    that shares most buckets, and the pairs are verified.
-2. Where a bucket still holds several classes, its members' longer sketches are
-   compared in blocks of BLOCK members, and pairs of different classes whose
-   sketches agree in ESTIMATE or more are verified too.
+2. Where a bucket still holds several classes, its members meet in blocks of
+   BLOCK. Their longer sketches are compared, and pairs of different classes whose
+   sketches agree in ESTIMATE or more are verified there, the most alike first,
+   until they are one class or no such pair is left. A block sends links, fewer
+   than it has classes, and no pairs.
 
 A pair is a link if its weighted Jaccard similarity, from the whole texts, is
 THRESHOLD or more, under the TF-IDF weights or under plain term frequencies (in a
@@ -192,8 +194,8 @@ def verified(pairs: DataFrame, texts: DataFrame, weights: np.ndarray, threshold:
     return out
 
 
-def sketches(texts: DataFrame, weights: np.ndarray) -> DataFrame:
-    """(id, sketch): the samples of the longer sketch, as the bits of their least values."""
+def contents(texts: DataFrame, weights: np.ndarray) -> DataFrame:
+    """(id, sketch, elements): the samples of the longer sketch, as the bits of their least values, and the sorted elements."""
     shared = texts.sparkSession.sparkContext.broadcast(weights.tobytes())
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -201,49 +203,75 @@ def sketches(texts: DataFrame, weights: np.ndarray) -> DataFrame:
         for batch in batches:
             for run in K.runs(batch.column("text"), K.CHUNK // 4):
                 text, element = elements(run)
-                first, _ = K.grouped(text)
+                first, count = K.grouped(text)
                 least = np.minimum.reduceat(ln_a[slot_of(element)], first, axis=0) if len(first) else np.zeros((0, SKETCH), np.float32)
-                yield pa.RecordBatch.from_arrays([batch.column("id").take(pa.array(run.first + text[first])), pa.array([x.tobytes() for x in least], pa.binary())], ["id", "sketch"])
-
-    return texts.select("id", "text").mapInArrow(kernel, "id long, sketch binary")
-
-
-def _alike(key: tuple, table: pa.Table) -> pa.Table:
-    """Pairs of different classes whose sketches agree enough, within one block or across two; each in the first band that it shares."""
-    band, i, j = key[0].as_py(), key[2].as_py(), key[3].as_py()
-    ids, cls, block = (table.column(c).to_numpy() for c in ("id", "class", "block"))
-    sketch = np.frombuffer(b"".join(table.column("sketch").to_pylist()), np.uint32).reshape(len(ids), SKETCH)
-    bands = np.frombuffer(b"".join(table.column("bands").to_pylist()), ">i8").reshape(len(ids), BANDS)
-    left, right = np.flatnonzero(block == i), np.flatnonzero(block == j)
-    a, b = [], []
-    for x in left:
-        other = right[(cls[right] != cls[x]) & ((ids[right] > ids[x]) | (i != j))]
-        other = other[(bands[other] == bands[x]).argmax(axis=1) == band]
-        other = other[(sketch[other] == sketch[x]).mean(axis=1) >= ESTIMATE]
-        a.append(np.minimum(ids[x], ids[other]))
-        b.append(np.maximum(ids[x], ids[other]))
-    none = np.zeros(0, np.int64)
-    return pa.table({"a": np.concatenate([none, *a]), "b": np.concatenate([none, *b])})
-
-
-def across_classes(reps: DataFrame, members: DataFrame, known: DataFrame, texts: DataFrame, weights: np.ndarray) -> DataFrame:
-    """(a, b): candidate pairs of different classes in the buckets of `members` (id, band, key, n); `known` are the links so far."""
-    roots = components(known)
-    named = members.where("n > 2").join(roots.withColumnRenamed("v", "id"), "id", "left").select("id", "band", "key", "n", F.coalesce("root", "id").alias("class"))
-    named = materialize(named, "named")
-    mixed = materialize(named.groupBy("band", "key").agg(F.min("class").alias("lo"), F.max("class").alias("hi")).where("lo < hi").select("band", "key"), "mixed")
-    named = materialize(named.join(mixed, ["band", "key"], "left_semi"), "named")
-    packed = F.array_join(F.transform("bands", lambda x: F.lpad(F.hex(x), 16, "0")), "")
-    keys = reps.select("id", F.unhex(packed).alias("bands"))
-    own = materialize(sketches(texts.join(named.select("id").distinct(), "id", "left_semi"), weights).join(keys, "id"), "sketches")
-    count = F.ceil(F.col("n") / BLOCK).cast("int")
-    placed = named.withColumn("block", F.pmod(F.xxhash64("id"), count).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), count - 1)))
-    groups = placed.select("id", "class", "band", "key", "block", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j")).join(own, "id")
-    return groups.groupBy("band", "key", "i", "j").applyInArrow(_alike, "a long, b long").distinct()
+                own = [np.sort(element[f:f + n]).tobytes() for f, n in zip(first.tolist(), count.tolist(), strict=True)]
+                yield pa.RecordBatch.from_arrays(
+                    [batch.column("id").take(pa.array(run.first + text[first])), pa.array([x.tobytes() for x in least], pa.binary()), pa.array(own, pa.binary())], ["id", "sketch", "elements"])
+
+    return texts.select("id", "text").mapInArrow(kernel, "id long, sketch binary, elements binary")
+
+
+def _linker(shared, threshold: float):
+    """Links between classes within one block of a bucket or across two; a pair is looked at in the first band that it shares only.
+
+    Pairs whose sketches agree enough are compared in full, the most alike first,
+    and only while their classes are still apart, so a group gives fewer links than it has classes.
+    """
+
+    def run(key: tuple, table: pa.Table) -> pa.Table:
+        weights = shared.value
+        band, i, j = key[0].as_py(), key[2].as_py(), key[3].as_py()
+        ids, cls, block = (table.column(c).to_numpy() for c in ("id", "class", "block"))
+        raw = {c: table.column(c).to_pylist() for c in ("sketch", "bands", "elements")}
+        sketch = np.frombuffer(b"".join(raw["sketch"]), np.uint32).reshape(len(ids), SKETCH)
+        bands = np.frombuffer(b"".join(raw["bands"]), ">i8").reshape(len(ids), BANDS)
+        left, right = np.flatnonzero(block == i), np.flatnonzero(block == j)
+        pairs: list[tuple[float, int, int]] = []
+        for x in left:
+            other = right[(cls[right] != cls[x]) & ((ids[right] > ids[x]) | (i != j))]
+            other = other[(bands[other] == bands[x]).argmax(axis=1) == band]
+            agreement = (sketch[other] == sketch[x]).mean(axis=1)
+            pairs += [(-g, int(x), int(y)) for g, y in zip(agreement, other, strict=True) if g >= ESTIMATE]
+        parent = {int(c): int(c) for c in cls}
+
+        def root(c: int) -> int:
+            while parent[c] != c:
+                parent[c] = parent[parent[c]]
+                c = parent[c]
+            return c
 
+        out: list[tuple[int, int]] = []
+        for _, x, y in sorted(pairs):
+            a, b = root(int(cls[x])), root(int(cls[y]))
+            if a != b and similarity(*(np.frombuffer(raw["elements"][z], K.U) for z in (x, y)), weights) >= threshold:
+                parent[a] = b
+                out.append((min(ids[x], ids[y]), max(ids[x], ids[y])))
+        return pa.table({"a": pa.array([p[0] for p in out], pa.int64()), "b": pa.array([p[1] for p in out], pa.int64())})
 
-def links(docs: DataFrame, reps: DataFrame, weights: np.ndarray, threshold: float = THRESHOLD) -> DataFrame:
-    """(a, b), a < b: verified pairs among the representatives `reps` (id, bands) that connect every bucket's similar members."""
+    return run
+
+
+def with_class(members: DataFrame, roots: DataFrame) -> DataFrame:
+    return members.join(roots.withColumnRenamed("v", "id"), "id", "left").select("id", "band", "key", "n", F.coalesce("root", "id").alias("class"))
+
+
+def mixed_buckets(named: DataFrame) -> DataFrame:
+    return named.groupBy("band", "key").agg(F.min("class").alias("lo"), F.max("class").alias("hi")).where("lo < hi").select("band", "key")
+
+
+def joined_classes(roots: DataFrame, found: DataFrame) -> DataFrame:
+    """`roots` (v, root) after the links `found` (a, b): components are taken over classes, not over documents."""
+    at = lambda end: roots.select(F.col("v").alias(end), F.col("root").alias(f"r{end}"))
+    ends = found.join(at("a"), "a", "left").join(at("b"), "b", "left").select(F.coalesce("ra", "a").alias("a"), F.coalesce("rb", "b").alias("b"))
+    up = materialize(ends.where("a != b").distinct(), "classlinks")
+    merged = components(up).select(F.col("v").alias("root"), F.col("root").alias("top"))
+    alone = merged.select(F.col("root").alias("v"), F.col("root")).join(roots.select("v"), "v", "left_anti")
+    return materialize(roots.unionByName(alone).join(merged, "root", "left").select("v", F.coalesce("top", "root").alias("root")), "roots")
+
+
+def class_roots(docs: DataFrame, reps: DataFrame, weights: np.ndarray, threshold: float = THRESHOLD) -> DataFrame:
+    """(v, root) of the representatives `reps` (id, bands) that have a link: the smallest id of their class."""
     keys = reps.select("id", F.posexplode("bands").alias("band", "key"))
     crowded = materialize(keys.groupBy("band", "key").agg(F.count("*").alias("n")).where("n > 1"), "buckets")
     members = materialize(keys.join(crowded, ["band", "key"]), "members")
@@ -252,11 +280,20 @@ def links(docs: DataFrame, reps: DataFrame, weights: np.ndarray, threshold: floa
     texts = materialize(source.groupBy("id").agg(F.min("text").alias("text")), "texts")
     leaders = materialize(members.join(central, "id").groupBy("band", "key").agg(F.min_by("id", F.struct(-F.col("c"), F.col("id"))).alias("leader")), "leaders")
     pairs = members.join(leaders, ["band", "key"]).where("id != leader").select(F.least("id", "leader").alias("a"), F.greatest("id", "leader").alias("b")).distinct()
-    first = verified(materialize(pairs, "pairs"), texts, weights, threshold)
-    known = first.where("linked").select("a", "b")
-    more = across_classes(reps, members, known, texts, weights).join(first.select("a", "b"), ["a", "b"], "left_anti")
-    second = verified(materialize(more, "pairs"), texts, weights, threshold)
-    return known.unionByName(second.where("linked").select("a", "b"))
+    judged = verified(materialize(pairs, "pairs"), texts, weights, threshold)
+    roots = materialize(components(judged.where("linked").select("a", "b")), "roots")
+    # Buckets of two were settled by their leader.
+    named = materialize(with_class(members.where("n > 2"), roots), "named")
+    named = named.join(materialize(mixed_buckets(named), "mixed"), ["band", "key"], "left_semi")
+    packed = F.unhex(F.array_join(F.transform("bands", lambda x: F.lpad(F.hex(x), 16, "0")), ""))
+    inside = materialize(named, "named")
+    own = materialize(contents(texts.join(inside.select("id").distinct(), "id", "left_semi"), weights).join(reps.select("id", packed.alias("bands")), "id"), "contents")
+    count = F.ceil(F.col("n") / BLOCK).cast("int")
+    placed = inside.withColumn("block", F.pmod(F.xxhash64("id"), count).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), count - 1)))
+    groups = placed.select("id", "class", "band", "key", "block", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j")).join(own, "id")
+    linker = _linker(docs.sparkSession.sparkContext.broadcast(weights), threshold)
+    more = materialize(groups.groupBy("band", "key", "i", "j").applyInArrow(linker, "a long, b long"), "links")
+    return joined_classes(roots, more)
 
 
 def classes(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
@@ -265,7 +302,7 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     signed = materialize(signatures(docs, weights), "signatures")
     known = signed.where("doc_id is not null and size(bands) > 0")
     reps = materialize(known.groupBy("copy").agg(F.min("doc_id").alias("id"), F.count("*").alias("n_copies"), F.first("bands").alias("bands")), "copies")
-    roots = components(links(docs, reps.select("id", "bands"), weights, threshold))
+    roots = class_roots(docs, reps.select("id", "bands"), weights, threshold)
     named = materialize(reps.select("copy", "id", "n_copies").join(roots.withColumnRenamed("v", "id"), "id", "left")
                         .select("copy", F.coalesce("root", "id").alias("root"), "n_copies"), "classes")
     worded = F.when(F.size("bands") > 0, F.col("copy"))
