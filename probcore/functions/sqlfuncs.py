@@ -8,6 +8,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..operators import states
 
@@ -33,7 +34,7 @@ def register(spark: SparkSession) -> None:
     spark.udtf.register("worlds", Worlds)
 
 
-@F.arrow_udf("double")
+@F.arrow_udf(T.DoubleType())
 def k_prob_fast(probs: pa.Array, k: pa.Array) -> pa.Array:
     """k_prob over Arrow batches: rows of one k fold together."""
     lists = [x.values.to_numpy(zero_copy_only=False) if x.is_valid else np.zeros(0) for x in probs]
@@ -45,7 +46,7 @@ def k_prob_fast(probs: pa.Array, k: pa.Array) -> pa.Array:
     return pa.array(out)
 
 
-@F.arrow_udf("double")
+@F.arrow_udf(T.DoubleType())
 def best_theta(nbrs: pa.Array, k: pa.Array) -> pa.Array:
     """The step of the fixed point for an array of (x, p)."""
     out = []
@@ -55,13 +56,13 @@ def best_theta(nbrs: pa.Array, k: pa.Array) -> pa.Array:
     return pa.array(out, pa.float64())
 
 
-@F.arrow_udf("array<double>")
+@F.arrow_udf(T.ArrayType(T.DoubleType()))
 def pb_merge_agg(parts: pa.Array) -> list[float]:
     """All states of a group merged into one; their cells must be equally many."""
     return states.merge_all([np.array(x)[None, :] for x in parts.to_pylist()])[0].tolist()
 
 
-@F.udtf(returnType="grp: int, begin_ix: bigint, end_ix: bigint")
+@F.udtf(returnType=T.StructType([T.StructField("grp", T.IntegerType()), T.StructField("begin_ix", T.LongType()), T.StructField("end_ix", T.LongType())]))
 class NeighborGroups:
     """Runs of c * k places in a list of d neighbours."""
 
@@ -71,7 +72,7 @@ class NeighborGroups:
             yield g, g * n, min((g + 1) * n, d)
 
 
-@F.udtf(returnType="world: bigint, degree: int, chance: double")
+@F.udtf(returnType=T.StructType([T.StructField("world", T.LongType()), T.StructField("degree", T.IntegerType()), T.StructField("chance", T.DoubleType())]))
 class Worlds:
     """All worlds of a short list of edge probabilities."""
 
