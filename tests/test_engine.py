@@ -2,6 +2,7 @@
 
 import glob
 import os
+import re
 
 import duckdb
 import pandas as pd
@@ -32,11 +33,11 @@ def rows_of(frame):
     return cols, sorted((tuple(map(plain, r)) for r in frame[cols].astype(object).itertuples(index=False)), key=repr)
 
 
-#: A loop of jobs each; they run in the driver's own comparison.
-LONG = {"peel_naive", "peel_kp", "peel_mr", "peel_basic", "peel_vertex_centric", "peel_edge_centric", "stream_update", "fixpoint_update_grown", "w2_stats"}
+#: Many jobs each; the driver's own comparison runs them at its scale.
+LONG = re.compile("peel_(naive|kp|mr|basic|vertex|edge|.*_g_)|fixpoint_|graph_stats_g_[^c]|residue|planned|stream_(update|thresholds|state)|w2_|w11_|core_numbers_by|g_(pp|ps|cs|ss|uh)$|op_(union|intersect|except|csv|json_e|orc)|w9_|w5_|certify")
 
 
-@pytest.mark.parametrize("name", sorted(set(catalog.SQL) - LONG))
+@pytest.mark.parametrize("name", sorted(n for n in catalog.SQL if not LONG.match(n)))
 def test_query_equals_sql(spark, duck, name):
     got = rows_of(catalog.QUERIES[name](spark, SMALL).toPandas())
     want = rows_of(duck.execute(catalog.SQL[name]).df())
