@@ -282,7 +282,7 @@ def page_tree(root: Node) -> Merged:
     best = [0, 0]
 
     def longest(node: Merged) -> None:
-        if "z" in node.label.split("|")[1:2][:1] or "|z" in node.label:
+        if "|z" in node.label:
             return
         if node.label == "#" and node.chars > best[0]:
             best[:] = [node.chars, node.lo]
@@ -343,6 +343,9 @@ def content(wrapper: Merged) -> set[int]:
         inner = max((c for c in top.children if c.label != "#" and c.label.split("|")[0] not in (*HEADINGS, "p")), key=lambda c: held.get(id(c), 0), default=None)
         if inner is None or held.get(id(inner), 0) < DOMINANT * held.get(id(top), 0) or not held.get(id(top), 0):
             break
+        at = next(i for i, c in enumerate(top.children) if c is inner)
+        if at and top.children[at - 1].label.split("|")[0] in HEADINGS:
+            break  # the heading right before belongs to it
         top = inner
     return {id(n) for n, path in slots if any(p is top for p in path)}
 
