@@ -8,6 +8,7 @@ counts its work: rounds, evaluations, cell updates, rechecks and refreshes put o
 from __future__ import annotations
 
 import heapq
+import time
 from collections import Counter
 from dataclasses import dataclass, replace
 
@@ -82,6 +83,12 @@ class Evaluator:
         self.plan, self.k, self.count, self.average = plan, k, count, average_degree
 
     def __call__(self, lists: list[np.ndarray]) -> list[float]:
+        began = time.perf_counter_ns()
+        out = self._tails(lists)
+        self.count["kprob_us"] += (time.perf_counter_ns() - began) // 1000
+        return out
+
+    def _tails(self, lists: list[np.ndarray]) -> list[float]:
         plan, k = self.plan, self.k
         self.count["evals"] += len(lists)
         self.count["cells"] += k * sum(map(len, lists))
@@ -218,9 +225,11 @@ def _task(plan: Plan, ks: tuple[int, ...] | None):
         rows, counts = [], []
         for k in sorted(own, reverse=True):
             at = ec >= k
+            began = time.perf_counter_ns()
             done, count = peel(_adjacency(src[at], dst[at], p[at]), k, plan, low if plan.bound else None)
+            count["total_us"] = (time.perf_counter_ns() - began) // 1000
             low = {u: eta for u, eta, _ in done}
-            tally = {n: count[n] for n in COUNTS}
+            tally = {n: count[n] for n in (*COUNTS, "kprob_us", "total_us")}
             for i, (u, eta, rank) in enumerate(done):
                 rows.append((k, u, eta, rank))
                 counts.append(tally if i == 0 else {})
