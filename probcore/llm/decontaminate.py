@@ -85,9 +85,9 @@ def contained(docs: DataFrame, items: DataFrame, size: int = SHINGLE, threshold:
 
 def remove_contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
     """The rows of `docs` whose text holds no item, with all their columns unchanged; a row is known by its id and text."""
-    bad = materialize(verified(docs, items).select("doc_id", F.sha2("text", 256).alias("blob")).distinct(), "contaminated")
+    bad = materialize(verified(docs, items).select("doc_id", F.xxhash64("text").alias("blob")).distinct(), "contaminated")
     rows = docs.select(F.struct("*").alias("d"))
-    same = rows["d.doc_id"].eqNullSafe(bad["doc_id"]) & (F.sha2(rows["d.text"], 256) == bad["blob"])
+    same = rows["d.doc_id"].eqNullSafe(bad["doc_id"]) & (F.xxhash64(rows["d.text"]) == bad["blob"])
     return rows.join(bad, same, "left_anti").select("d.*")
 
 

@@ -53,7 +53,7 @@ SLOT_BITS = 16
 SLOTS = 1 << SLOT_BITS
 #: Samples of the longer sketch, and the agreement asked of it: four standard deviations under the threshold.
 SKETCH, ESTIMATE = 192, 0.68
-BLOCK = 256
+BLOCK = 512
 SEED = 20_240_601
 
 
