@@ -98,14 +98,16 @@ class Evaluator:
         mode = plan.evaluate
         if mode == "adaptive":
             grain = choose_grain(len(lists), plan.slots, plan.per_slot)
-            if grain == "fine":
-                return [states.split_tail(x, k, plan.lanes) for x in lists]
-            long = [grain == "coarse" or len(x) >= self.average for x in lists]
-            return [states.chunk_tail(x, k, plan.c) if big else states.split_tail(x, k, plan.lanes) for x, big in zip(lists, long, strict=True)]
+            big = np.array([grain == "coarse" or grain == "mixed" and len(x) >= self.average for x in lists], bool)
+            out = np.zeros(len(lists))
+            for own, form in ((big, lambda x: states.chunk_tails(x, k, plan.c)), (~big, lambda x: states.split_tails(x, k, plan.lanes))):
+                at = np.flatnonzero(own)
+                out[at] = form([lists[i] for i in at])
+            return out.tolist()
         if mode == "chunks":
-            return [states.chunk_tail(x, k, plan.c) for x in lists]
+            return states.chunk_tails(lists, k, plan.c).tolist()
         if mode == "split":
-            return [states.split_tail(x, k, plan.lanes) for x in lists]
+            return states.split_tails(lists, k, plan.lanes).tolist()
         if mode == "row":
             return [_row_tail(x, k) for x in lists]
         return states.tails(lists, k, np.dtype(plan.dtype)).tolist()

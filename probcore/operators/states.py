@@ -92,6 +92,31 @@ def split_tail(probs: np.ndarray, k: int, width: int = 32) -> float:
     return merge_all([fold(probs[None, g::groups], k) for g in range(groups)])[0, k] if len(probs) >= k else 0.0
 
 
+def split_tails(lists: list[np.ndarray], k: int, width: int = 32) -> np.ndarray:
+    """split_tail of many lists: the groups of all lists of like length fold together, and their trees merge level by level."""
+    groups = width // group_size(k, width)
+    out = np.zeros(len(lists))
+    size = np.array([len(x) for x in lists])
+    klass = np.where(size < k, -1, np.ceil(np.log2(np.maximum(size, 1))).astype(int))
+    for c in np.unique(klass[klass >= 0]):
+        at = np.flatnonzero(klass == c)
+        probs = pad([lists[i] for i in at])
+        probs = np.pad(probs, ((0, 0), (0, -probs.shape[1] % groups)))
+        dealt = probs.reshape(len(at), -1, groups).transpose(0, 2, 1).reshape(len(at) * groups, -1)
+        st = fold(dealt, k).reshape(len(at), groups, k + 1)
+        out[at] = merge_all([st[:, g] for g in range(groups)])[:, k]
+    return out
+
+
+def chunk_tails(lists: list[np.ndarray], k: int, c: int = 32) -> np.ndarray:
+    """chunk_tail of many lists; those within one run fold together."""
+    out, whole = np.zeros(len(lists)), [i for i, x in enumerate(lists) if len(x) <= c * k]
+    out[whole] = tails([lists[i] for i in whole], k)
+    for i in set(range(len(lists))) - set(whole):
+        out[i] = chunk_tail(lists[i], k, c)
+    return out
+
+
 def chunk_tail(probs: np.ndarray, k: int, c: int = 32) -> float:
     """Edges cut into runs of c * k, folded apart, merged in a tree."""
     if len(probs) < k:

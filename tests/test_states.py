@@ -40,6 +40,8 @@ def test_all_forms_agree(probs, k):
     assert states.tails([x], k)[0] == pytest.approx(want, abs=1e-12)
     for form in (states.split_tail, states.chunk_tail, states.lane_tail):
         assert form(x, k) == pytest.approx(want, abs=1e-12)
+    assert states.split_tails([x, x[:2]], k) == pytest.approx([want, brute(probs[:2], k)], abs=1e-12)
+    assert states.chunk_tails([x, x[:2]], k, 1) == pytest.approx([want, brute(probs[:2], k)], abs=1e-12)
     assert states.chunk_tail(x, k, 1) == pytest.approx(want, abs=1e-12)
     assert states.tails([x], k, np.float32)[0] == pytest.approx(want, abs=1e-5)
 
