@@ -51,23 +51,24 @@ def repeated_words(words: Column) -> Column:
     the numbers equal windows are neighbours, which keeps the work n log n.
     """
     n = F.size(words)
-    room = F.when(n < (1 << 24), F.lit(1 << 24).cast("bigint")).otherwise(F.lit(1 << 31).cast("bigint"))
-    starts = F.sequence(F.lit(1), n - 2)
+    bits = F.when(n < (1 << 24), F.lit(24)).otherwise(F.lit(31))
+    low = F.when(n < (1 << 24), F.lit((1 << 24) - 1).cast("bigint")).otherwise(F.lit((1 << 31) - 1).cast("bigint"))
+    at = lambda x: x.bitwiseAND(low).cast("int")
+    hash_of = lambda x: F.call_function("shiftright", x, bits)
 
     def covered(packed: Column) -> Column:
-        def alike(i: Column, j: Column) -> Column:
-            a, b = F.get(packed, i), F.get(packed, j)
-            at = lambda x: (F.pmod(x, room)).cast("int")
-            return (a - F.pmod(a, room) == b - F.pmod(b, room)) & (F.slice(words, at(a), 3) == F.slice(words, at(b), 3))
+        def alike(j: Column) -> Column:
+            a, b = F.get(packed, j), F.get(packed, j + 1)
+            return (hash_of(a) == hash_of(b)) & (F.slice(words, at(a), 3) == F.slice(words, at(b), 3))
 
-        hits = F.transform(
-            F.filter(F.sequence(F.lit(0), F.size(packed) - 1), lambda i: F.coalesce(alike(i, i + 1), F.lit(False)) | F.coalesce(F.when(i > 0, alike(i, i - 1)), F.lit(False))),
-            lambda i: F.pmod(F.get(packed, i), room).cast("int"))
-        return F.when(F.size(hits) == 0, F.lit(0)).otherwise(let(hits, lambda h: F.size(
-            F.array_union(F.array_union(h, F.transform(h, lambda x: x + 1)), F.transform(h, lambda x: x + 2)))))
+        def union(twins: Column) -> Column:
+            places = F.flatten(F.transform(twins, lambda j: F.array(at(F.get(packed, j)), at(F.get(packed, j + 1)))))
+            return let(places, lambda h: F.size(F.array_union(F.array_union(h, F.transform(h, lambda x: x + 1)), F.transform(h, lambda x: x + 2))))
+
+        return let(F.filter(F.sequence(F.lit(0), F.size(packed) - 2), alike), lambda t: F.when(F.size(t) == 0, F.lit(0)).otherwise(union(t)))
 
     window = lambda i: F.xxhash64(F.get(words, i - 1), F.get(words, i), F.get(words, i + 1))
-    packed = F.sort_array(F.transform(starts, lambda i: let(window(i), lambda h: h - F.pmod(h, room)) + i))
+    packed = F.sort_array(F.transform(F.sequence(F.lit(1), n - 2), lambda i: window(i).bitwiseAND(F.bitwise_not(low)).bitwiseOR(i.cast("bigint"))))
     return F.when(n < 4, F.lit(0)).otherwise(let(packed, covered))
 
 
