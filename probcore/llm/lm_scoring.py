@@ -10,8 +10,10 @@ into one sorted array for each segment; one shuffle brings a segment's arrays
 together, sums them exactly, and the segment's stretch of the filter is made
 from that sum alone. The number of segments follows the number of shuffle
 partitions, so no task holds more than its share. The filter has BITS_PER_KEY
-bits for each key up to MAX_BITS in all, the ceiling on what is broadcast; a
-larger corpus still has every n-gram in the filter, with more false answers.
+bits for each key, however many there are. Up to MAX_BITS in all it is
+broadcast; a larger one stays in the shared folder as a row for each segment,
+and the n-grams of each chunk of texts are sent to their segments, answered
+there and sent back. Both ways ask the same filter and give the same scores.
 
 A pair (u, v) has probability (c(uv) + M p(v)) / (c(u) + M), p(v) the unigram
 estimate with 0.5 added, all counts probed from the filter.
@@ -26,7 +28,7 @@ are documents of their own; other columns are ignored.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -40,7 +42,9 @@ FOLDS, HELD_OUT = 5, 1
 BASE = 2 ** 0.5
 PROBES = 4
 BITS_PER_KEY = 8
+#: The largest filter that is broadcast; what is larger is asked segment by segment, for the n-grams of ASKED bytes of text at a time.
 MAX_BITS = 1 << 30
+ASKED = 1 << 22
 HEAD_WORDS = 1 << 20
 PRIOR = 1000.0
 FLUSH = 1_000_000
@@ -139,11 +143,15 @@ def level_of(n: np.ndarray) -> np.ndarray:
     return np.floor(np.log(n.astype(np.float64)) / np.log(BASE) + 1e-9).astype(np.int64)
 
 
+def middle(level: np.ndarray) -> np.ndarray:
+    return np.where(level < 0, 0.0, (BASE ** level + np.maximum(BASE ** (level + 1.0) - 1, BASE ** level)) / 2)
+
+
 class LogFrequencyFilter:
-    """The filter: `segments` stretches of `bits` bits each, in one byte array."""
+    """The filter: `segments` stretches of `bits` bits each, in one byte array; no level over `top` was written."""
 
-    def __init__(self, data: np.ndarray, segments: int, bits: int):
-        self.data, self.segments, self.bits = data, segments, bits
+    def __init__(self, data: np.ndarray, segments: int, bits: int, top: int = 127):
+        self.data, self.segments, self.bits, self.top = data, segments, bits, top
 
     @staticmethod
     def probe(h: np.ndarray, level: int) -> tuple[np.ndarray, np.ndarray]:
@@ -162,15 +170,17 @@ class LogFrequencyFilter:
 
     def counts(self, h: np.ndarray) -> np.ndarray:
         """Estimated counts: 0, or the middle of the highest level in an unbroken run of levels found."""
+        return middle(self.levels(h, segment_of(h, self.segments) * self.bits))
+
+    def levels(self, h: np.ndarray, base: np.ndarray) -> np.ndarray:
+        """The highest level in an unbroken run of levels found, or -1; base is where the stretch of each n-gram begins."""
         found, alive = np.full(len(h), -1, np.int64), np.arange(len(h))
-        base = segment_of(h, self.segments) * self.bits
-        level = 0
-        while len(alive):
-            hit = self._holds(h, base, alive, level)
-            alive = alive[hit]
+        for level in range(self.top + 1):
+            alive = alive[self._holds(h, base, alive, level)]
+            if not len(alive):
+                break
             found[alive] = level
-            level += 1
-        return np.where(found < 0, 0.0, (BASE ** found + np.maximum(BASE ** (found + 1.0) - 1, BASE ** found)) / 2)
+        return found
 
     def _holds(self, h: np.ndarray, base: np.ndarray, rows: np.ndarray, level: int) -> np.ndarray:
         hit, left = np.ones(len(rows), bool), np.arange(len(rows))
@@ -183,9 +193,8 @@ class LogFrequencyFilter:
         return hit
 
 
-def build_filter(counts: DataFrame, segments: int, keys: int) -> LogFrequencyFilter:
-    """The filter of counted segments; what reaches the driver has MAX_BITS bits at most."""
-    bits = max(64, min(keys * BITS_PER_KEY, MAX_BITS) // segments // 64 * 64)
+def stretches(counts: DataFrame, bits: int) -> DataFrame:
+    """(segment, bits): each counted segment's stretch of the filter. Rows of a segment that were read by two tasks come as two stretches."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, on = None, np.zeros(bits, bool)
@@ -205,14 +214,67 @@ def build_filter(counts: DataFrame, segments: int, keys: int) -> LogFrequencyFil
         if now is not None:
             yield done()
 
-    # Rows of a segment that were read by two tasks come as two stretches.
+    return counts.select("segment", "words", "word_n", "pairs", "pair_n").mapInArrow(kernel, "segment int, bits binary")
+
+
+def build_filter(counts: DataFrame, segments: int, bits: int, top: int) -> LogFrequencyFilter:
+    """The whole filter on the driver, to be broadcast."""
     data = np.zeros(segments * bits // 8, np.uint8)
     with setting(counts.sparkSession, "spark.sql.execution.arrow.maxRecordsPerBatch", "64"):
-        stretches = counts.select("segment", "words", "word_n", "pairs", "pair_n").mapInArrow(kernel, "segment int, bits binary").toArrow()
-    for batch in stretches.to_batches():
+        parts = stretches(counts, bits).toArrow()
+    for batch in parts.to_batches():
         for s, own in zip(batch.column("segment").to_pylist(), batch.column("bits"), strict=True):
             data[s * bits // 8:(s + 1) * bits // 8] |= np.frombuffer(own.as_buffer(), np.uint8)
-    return LogFrequencyFilter(data, segments, bits)
+    return LogFrequencyFilter(data, segments, bits, top)
+
+
+COLUMNS = ("doc_id", "held_out", "row")
+CHUNK = "run long, doc_id array<long>, held_out array<boolean>, row array<long>, text array<string>"
+
+
+def chunked(rows: DataFrame) -> DataFrame:
+    """Rows of whole texts of about ASKED bytes, named by the first of their rows."""
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for run in K.runs(batch.column("text"), ASKED):
+                own = [pa.ListArray.from_arrays(pa.array([0, len(run)], pa.int32()), batch.column(c).slice(run.first, len(run))) for c in (*COLUMNS, "text")]
+                yield pa.RecordBatch.from_arrays([batch.column("row").slice(run.first, 1), *own], ["run", *COLUMNS, "text"])
+
+    return rows.select(*COLUMNS, "text").mapInArrow(kernel, CHUNK)
+
+
+def asked_codes(code: np.ndarray) -> np.ndarray:
+    """The sorted n-grams that the scores of a chunk's tokens ask for."""
+    return np.unique(np.concatenate([END, code, pairs(code)]))
+
+
+def answered(chunks: DataFrame, stored: DataFrame, segments: int, bits: int, top: int) -> DataFrame:
+    """(run, segment, levels): for each chunk and segment, the levels of the chunk's n-grams of that segment in their order."""
+
+    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for run, texts in zip(batch.column("run"), batch.column("text"), strict=True):
+                for own in K.runs(texts.values, 1 << 62):
+                    h = asked_codes(tokens(own)[1])
+                    cut = np.searchsorted(segment_of(h, segments), np.arange(segments + 1))
+                    some = np.flatnonzero(cut[1:] > cut[:-1])
+                    for at in (some[i:i + SLICE] for i in range(0, len(some), SLICE)):
+                        yield pa.RecordBatch.from_arrays(
+                            [pa.array([run.as_py()] * len(at), pa.int64()), pa.array(at.astype(np.int32)), pa.array([h[cut[i]:cut[i + 1]].tobytes() for i in at], pa.binary())], ["run", "segment", "codes"])
+
+    def answer(key: tuple, asked: pa.Table, own: pa.Table) -> pa.Table:
+        data = np.zeros(bits // 8, np.uint8)
+        for x in own.column("bits"):
+            data |= np.frombuffer(x.as_buffer(), np.uint8)
+        filt, levels = LogFrequencyFilter(data, 1, bits, top), []
+        for x in asked.column("codes"):
+            h = np.frombuffer(x.as_buffer(), K.U)
+            levels.append(filt.levels(h, np.zeros(len(h), np.int64)).astype(np.int8).tobytes())
+        return pa.table({"run": asked.column("run"), "segment": asked.column("segment"), "levels": pa.array(levels, pa.binary())})
+
+    asked = chunks.select("run", "text").mapInArrow(ask, "run long, segment int, codes binary")
+    return asked.groupBy("segment").cogroup(stored.groupBy("segment")).applyInArrow(answer, "run long, segment int, levels binary")
 
 
 def word_counts(counts: DataFrame, least: int, most: int) -> DataFrame:
@@ -235,7 +297,9 @@ def score(docs: DataFrame, head_words: int = HEAD_WORDS) -> DataFrame:
     counts = materialize(count_ngrams(folded.where("not held_out"), segments), "ngrams")
     t = counts.agg(F.sum("distinct").alias("v"), F.sum("total").alias("n"), F.sum("keys").alias("keys"), *[F.sum(F.get("by_log2", F.lit(i))).alias(f"b{i}") for i in range(64)]).first()
     v, total = t["v"] or 0, t["n"] or 0
-    lfbf = build_filter(counts, segments, t["keys"] or 0)
+    keys = t["keys"] or 0
+    bits = max(64, keys * BITS_PER_KEY // segments // 64 * 64)
+    top = 2 * max((i for i in range(64) if t[f"b{i}"]), default=0) + 1  # no pair is commoner than its second word
     power, held = 63, 0
     while power >= 0 and held + (t[f"b{power}"] or 0) <= head_words:
         held += t[f"b{power}"] or 0
@@ -244,40 +308,60 @@ def score(docs: DataFrame, head_words: int = HEAD_WORDS) -> DataFrame:
     head = word_counts(counts, least, 1 << 62).toArrow()
     code, n = head.column("code").to_numpy().view(K.U), head.column("n").to_numpy()
     order = np.argsort(code)
-    shared = spark.sparkContext.broadcast((lfbf.data, lfbf.segments, lfbf.bits, code[order], n[order]))
+    whole = bits * segments <= max(MAX_BITS, 64 * segments)
+    lfbf = build_filter(counts, segments, bits, top) if whole else None
+    shared = spark.sparkContext.broadcast((lfbf and lfbf.data, code[order], n[order]))
     mass = total + 0.5 * (v + 1)
+    columns = ["doc_id", "held_out", "row", "n_tokens", "n_known", "base", "score", "tail", "tail_n"]
+    kinds = "doc_id long, held_out boolean, row long, n_tokens long, n_known long, base double, score double, tail array<long>, tail_n array<long>"
+
+    def scores(text: np.ndarray, code: np.ndarray, m: int, counted: Callable[[np.ndarray], np.ndarray]) -> list[pa.Array]:
+        """All columns after the row's for a run of m texts; `counted` gives the filter's counts."""
+        _, head_code, head_n = shared.value
+        size = np.bincount(text, minlength=m)
+        unique, back = np.unique(code, return_inverse=True)
+        at = np.minimum(np.searchsorted(head_code, unique), max(len(head_code) - 1, 0))
+        there = head_code[at] == unique if len(head_code) else np.zeros(len(unique), bool)
+        exact = np.where(there, head_n[at] if len(head_code) else 0, 0)
+        known = np.bincount(text, there[back], minlength=m)
+        base = np.bincount(text, np.where(there, np.log10(exact + 0.5), 0.0)[back], minlength=m)
+        rest = np.flatnonzero(~there[back])
+        tail_key, tail_n = np.unique(np.stack([text[rest], back[rest]]), axis=1, return_counts=True) if len(rest) else (np.zeros((2, 0), np.int64), np.zeros(0, np.int64))
+        cut = np.searchsorted(tail_key[0], np.arange(m + 1)).astype(np.int32)
+        seen = counted(unique)
+        p = ((seen + 0.5) / mass)[back]
+        before = np.concatenate([counted(END), seen[back[:-1]]])
+        both = np.minimum(counted(pairs(code)), before)
+        both[seen[back] == 0] = 0
+        value = np.bincount(text, np.log10((both + PRIOR * p) / (before + PRIOR)), minlength=m)
+        return [pa.array(size), pa.array(known.astype(np.int64)), pa.array(base), pa.array(value),
+                pa.ListArray.from_arrays(pa.array(cut), pa.array(K.signed(unique[tail_key[1]]))), pa.ListArray.from_arrays(pa.array(cut), pa.array(tail_n.astype(np.int64)))]
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        data, segs, bits, head_code, head_n = shared.value
-        filt = LogFrequencyFilter(data, segs, bits)
+        filt = LogFrequencyFilter(shared.value[0], segments, bits, top)
         for batch in batches:
             for run in K.runs(batch.column("text")):
-                text, code = tokens(run)
-                m = len(run)
-                size = np.bincount(text, minlength=m)
-                unique, back = np.unique(code, return_inverse=True)
-                at = np.minimum(np.searchsorted(head_code, unique), max(len(head_code) - 1, 0))
-                there = head_code[at] == unique if len(head_code) else np.zeros(len(unique), bool)
-                exact = np.where(there, head_n[at] if len(head_code) else 0, 0)
-                known = np.bincount(text, there[back], minlength=m)
-                base = np.bincount(text, np.where(there, np.log10(exact + 0.5), 0.0)[back], minlength=m)
-                rest = np.flatnonzero(~there[back])
-                tail_key, tail_n = np.unique(np.stack([text[rest], back[rest]]), axis=1, return_counts=True) if len(rest) else (np.zeros((2, 0), np.int64), np.zeros(0, np.int64))
-                cut = np.searchsorted(tail_key[0], np.arange(m + 1)).astype(np.int32)
-                seen = filt.counts(unique)
-                p = ((seen + 0.5) / mass)[back]
-                before = np.concatenate([filt.counts(END), seen[back[:-1]]])
-                both = np.minimum(filt.counts(pairs(code)), before)
-                both[seen[back] == 0] = 0
-                value = np.bincount(text, np.log10((both + PRIOR * p) / (before + PRIOR)), minlength=m)
-                yield pa.RecordBatch.from_arrays(
-                    [*(batch.column(c).slice(run.first, m) for c in ("doc_id", "held_out", "row")), pa.array(size), pa.array(known.astype(np.int64)), pa.array(base), pa.array(value),
-                     pa.ListArray.from_arrays(pa.array(cut), pa.array(K.signed(unique[tail_key[1]]))), pa.ListArray.from_arrays(pa.array(cut), pa.array(tail_n.astype(np.int64)))],
-                    ["doc_id", "held_out", "row", "n_tokens", "n_known", "base", "score", "tail", "tail_n"])
+                yield pa.RecordBatch.from_arrays([*(batch.column(c).slice(run.first, len(run)) for c in COLUMNS), *scores(*tokens(run), len(run), filt.counts)], columns)
+
+    def finish(key: tuple, chunk: pa.Table, levels: pa.Table) -> pa.Table:
+        own = {c: chunk.column(c)[0].values for c in (*COLUMNS, "text")}
+        run = next(K.runs(own["text"], 1 << 62))
+        text, code = tokens(run)
+        h = asked_codes(code)
+        told = levels.sort_by("segment").column("levels")
+        value = middle(np.concatenate([np.frombuffer(x.as_buffer(), np.int8) for x in told]).astype(np.int64))
+        return pa.table([*(own[c] for c in COLUMNS), *scores(text, code, len(run), lambda x: value[np.searchsorted(h, x)])], columns)
 
     rows = folded.withColumn("row", F.monotonically_increasing_id())
-    scored = materialize(rows.select("doc_id", "held_out", "row", "text").mapInArrow(
-        kernel, "doc_id long, held_out boolean, row long, n_tokens long, n_known long, base double, score double, tail array<long>, tail_n array<long>"), "scored")
+    if whole:
+        scored = materialize(rows.select(*COLUMNS, "text").mapInArrow(kernel, kinds), "scored")
+    else:
+        stored = materialize(stretches(counts, bits), "stretches")
+        with setting(spark, "spark.sql.execution.arrow.maxRecordsPerBatch", "2048"):
+            chunks = materialize(chunked(rows), "chunks")
+        with setting(spark, "spark.sql.execution.arrow.maxRecordsPerBatch", "16"):
+            told = materialize(answered(chunks, stored, segments, bits, top), "answers")
+        scored = materialize(chunks.groupBy("run").cogroup(told.groupBy("run")).applyInArrow(finish, kinds), "scored")
     shared.destroy()
     tail = materialize(word_counts(counts, 1, least), "tail")
     each = scored.where(F.size("tail") > 0).select("row", F.explode(F.arrays_zip(F.col("tail").alias("code"), F.col("tail_n").alias("k"))).alias("t")).select("row", "t.code", "t.k")

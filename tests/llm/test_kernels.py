@@ -238,6 +238,20 @@ def test_filter_never_underestimates():
     assert (unseen > 0).mean() < 0.05
 
 
+def test_filter_over_the_broadcast_is_asked_by_segment(docs, monkeypatch):
+    rows = [(i, prose(i, 60, 3000)) for i in range(120)] + [(500, None), (501, "")]
+    told = lambda: sorted((r["doc_id"], r["n_tokens"], r["n_known"], round(r["base_score"], 6), round(r["score"], 6)) for r in lm_scoring.score(docs(rows)).collect())
+    want = told()
+    monkeypatch.setattr(lm_scoring, "MAX_BITS", 1 << 11)
+    monkeypatch.setattr(lm_scoring, "ASKED", 5000)
+    assert told() == want
+
+
+def test_a_full_filter_ends_at_its_top_level():
+    full = lm_scoring.LogFrequencyFilter(np.full(8, 255, np.uint8), 1, 64, 5)
+    assert (full.levels(np.arange(9, dtype=K.U), np.zeros(9, np.int64)) == 5).all()
+
+
 # Packing.
 def test_packing_round_trip(docs):
     from tokenizers import Tokenizer
