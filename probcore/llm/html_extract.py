@@ -7,7 +7,9 @@ aligned by simple tree matching and merged into its wrapper: a leaf whose text
 is the same on every page that has it is template, the others are slots. Slots
 inside menus, headers, footers, sidebars, notices, adverts, forms and comments,
 told by element, role or class, are not content; of the rest, those inside the
-article element count, or else those in the container that holds most of the text.
+article elements count, or else those in the container that holds most of the text.
+Articles and containers are chosen for each shape of page among the nodes it has,
+by their mean lengths in the wrapper, so that every layout of a host keeps its own.
 
 Induction goes up in steps: tasks merge equal shapes as they read, a salted
 group merges the shapes of a host, and a last group the few partial wrappers, so
@@ -92,6 +94,8 @@ def _label(tag: str, attributes: str) -> str:
             flags += "h"
     if tag in ("article", "main") or role in ("main", "article") or found.get("itemprop", "").lower() == "articlebody":
         flags += "" if "z" in flags else "m"
+    if "m" in flags:
+        named = found.get("class", "").lower()  # an article's id often names its page
     return f"{tag}|{flags}|{_DIGITS.sub('0', ' '.join(sorted(set(named.split()))))}"
 
 
@@ -303,9 +307,12 @@ def template(node: Merged) -> bool:
     return node.n >= MIN_PAGES and node.lo == node.hi and node.main_lo != node.main_hi
 
 
-def content(wrapper: Merged) -> set[int]:
-    """Which nodes of a wrapper, by id(), are leaves of content."""
-    slots: list[tuple[Merged, tuple[Merged, ...]]] = []
+Slots = list[tuple[Merged, tuple[Merged, ...]]]
+
+
+def slots_of(wrapper: Merged) -> Slots:
+    """The leaves of a wrapper that may be content, with their paths."""
+    slots: Slots = []
 
     def walk(node: Merged, path: tuple[Merged, ...], header: bool) -> None:
         parts = node.label.split("|")
@@ -325,40 +332,57 @@ def content(wrapper: Merged) -> set[int]:
             walk(c, (*path, node), header)
 
     walk(wrapper, (), False)
-    articles: dict[int, tuple[Merged, int]] = {}
+    return slots
+
+
+def content(wrapper: Merged, slots: Slots, present: set[int]) -> set[int]:
+    """Which nodes of a wrapper, by id(), are leaves of content of a page that has the nodes `present`."""
+    slots = [(node, path) for node, path in slots if id(node) in present]
+    mean = lambda node: node.chars / node.n
+    # Articles of one label under one parent are parts of one text.
+    articles: dict[tuple[int, str], tuple[set[int], float]] = {}
     for node, path in slots:
         # The innermost article that is no part of another's text, by the outermost mark of its own kind.
         own = next((p for p in path if p.label.startswith("article|")), None) or next((p for p in path if "m" in p.label.split("|")[1]), None)
         if own is not None:
-            articles[id(own)] = (own, articles.get(id(own), (own, 0))[1] + node.chars)
+            at = next(i for i, p in enumerate(path) if p is own)
+            key = (id(path[at - 1]) if at else 0, own.label)
+            parts, held = articles.get(key, (set(), 0.0))
+            articles[key] = (parts | {id(own)}, held + mean(node))
     if articles:
-        top = max(articles.values(), key=lambda x: x[1])[0]
-        return {id(n) for n, path in slots if any(p is top for p in path)}
-    held: dict[int, int] = {}
+        parts = max(articles.values(), key=lambda x: x[1])[0]
+        return {id(n) for n, path in slots if any(id(p) in parts for p in path)}
+    share: dict[int, float] = {}
     for node, path in slots:
         for p in path:
-            held[id(p)] = held.get(id(p), 0) + node.chars
+            share[id(p)] = share.get(id(p), 0.0) + mean(node)
     top = wrapper
     while True:
-        inner = max((c for c in top.children if c.label != "#" and c.label.split("|")[0] not in (*HEADINGS, "p")), key=lambda c: held.get(id(c), 0), default=None)
-        if inner is None or held.get(id(inner), 0) < DOMINANT * held.get(id(top), 0) or not held.get(id(top), 0):
+        children = [c for c in top.children if id(c) in present]
+        inner = max((c for c in children if c.label != "#" and c.label.split("|")[0] not in (*HEADINGS, "p")), key=lambda c: share.get(id(c), 0), default=None)
+        if inner is None or share.get(id(inner), 0) < DOMINANT * share.get(id(top), 0) or not share.get(id(top), 0):
             break
-        at = next(i for i, c in enumerate(top.children) if c is inner)
-        if at and top.children[at - 1].label.split("|")[0] in HEADINGS:
+        at = next(i for i, c in enumerate(children) if c is inner)
+        if at and children[at - 1].label.split("|")[0] in HEADINGS:
             break  # the heading right before belongs to it
         top = inner
     return {id(n) for n, path in slots if any(p is top for p in path)}
 
 
-def chosen(wrapper: Merged, page: Merged, keep: set[int]) -> tuple:
+def chosen(wrapper: Merged, page: Merged, slots: Slots) -> tuple:
     """For a page's tree aligned with its wrapper: for each node (keep, children)."""
     memo: dict = {}
+    present: set[int] = set()
 
     def down(w: Merged, p: Merged) -> tuple:
+        present.add(id(w))
         pairs = {id(y): x for x, y in align(w.children, p.children, memo) if y is not None and x is not None}
-        return (id(w) in keep, tuple(down(pairs[id(c)], c) if id(c) in pairs else (False, ()) for c in p.children))
+        return (id(w), tuple(down(pairs[id(c)], c) if id(c) in pairs else (0, ()) for c in p.children))
 
-    return down(wrapper, page)
+    found = down(wrapper, page)
+    keep = content(wrapper, slots, present)
+    flagged = lambda x: (x[0] in keep, tuple(flagged(c) for c in x[1]))
+    return flagged(found)
 
 
 def gather(nodes: list[Node], tree: Merged, choice: tuple, out: list[tuple[int, str]], order: dict[int, int]) -> None:
@@ -432,7 +456,7 @@ def main_texts(pages: DataFrame) -> DataFrame:
     joined = rows.join(F.broadcast(wrappers) if total <= BROADCAST_BYTES else wrappers, "host", "left")
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        wrappers: dict[str, tuple[Merged, set[int]]] = {}
+        wrappers: dict[str, tuple[Merged, Slots]] = {}
         choices: dict[tuple, tuple] = {}
         for batch in batches:
             texts = []
@@ -445,13 +469,13 @@ def main_texts(pages: DataFrame) -> DataFrame:
                         wrappers.clear()
                         choices.clear()
                     w = Merged.load(json.loads(told))
-                    wrappers[told] = (w, content(w))
-                w, keep = wrappers[told]
+                    wrappers[told] = (w, slots_of(w))
+                w, slots = wrappers[told]
 
-                def choice(tree: Merged, w: Merged = w, keep: set[int] = keep) -> tuple:
+                def choice(tree: Merged, w: Merged = w, slots: Slots = slots) -> tuple:
                     key = (id(w), tree.shape())
                     if key not in choices:
-                        choices[key] = chosen(w, tree, keep)
+                        choices[key] = chosen(w, tree, slots)
                     return choices[key]
 
                 texts.append(extract(page, choice))

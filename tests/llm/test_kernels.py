@@ -318,6 +318,33 @@ def test_main_text(spark, around):
     assert html_extract.main_texts(frame.limit(0)).count() == 0
 
 
+def test_each_layout_of_a_host_keeps_its_own_text(spark):
+    slug = lambda i: "".join("abcdefghij"[int(c)] for c in str(100 + i))
+    bare = lambda i, n: f"Text {slug(i)} " + " ".join([f"word{i}"] * n)
+    body = lambda i, n: f"<p>{bare(i, n)}</p>"
+    page = lambda inner: f"<body><header><h1>Site</h1></header><nav>menu</nav>{inner}<footer>foot</footer></body>"
+    rows, want = [], {}
+    for i in range(40):
+        url, kind = f"http://news.example.org/{i}", i % 8
+        if kind == 0:
+            inner, want[i] = f'<article class="review">{body(i, 20)}</article>', bare(i, 20)
+        elif kind == 1:
+            inner, want[i] = f'<article class="post" id="{slug(i)}">{body(i, 30)}</article>', bare(i, 30)
+        elif kind == 2:
+            inner, want[i] = f'<article class="parts">{body(i, 30)}</article><aside>advert {i}</aside><article class="parts">{body(i + 500, 9)}</article>', bare(i, 30) + "\n" + bare(i + 500, 9)
+        elif kind == 3:
+            url, inner, want[i] = None, f'<article class="{"a" if i % 16 == 3 else "b"}">{body(i, 12)}</article>', bare(i, 12)
+        elif kind == 4:
+            url, inner, want[i] = f"http://shop.example.org/{i}", f'<div class="offer">{body(i, 8)}</div><div class="price">{i}</div>', bare(i, 8)
+        elif kind < 7:
+            url, inner, want[i] = f"http://shop.example.org/{i}", f'<div class="story" id="{slug(i)}">{body(i, 90)}</div>', bare(i, 90)
+        else:
+            inner, want[i] = f'<article class="post">{body(i, 40)}</article>', bare(i, 40)
+        rows.append((i, url, page(inner)))
+    got = {r["page_id"]: r["text"] for r in html_extract.main_texts(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()}
+    assert got == want
+
+
 def test_tree_matching_aligns_optional_parts():
     tree = lambda s: html_extract.page_tree(html_extract.parse(s))
     a, b = tree("<div><p>1</p><ul><li>x</ul><table></table></div>"), tree("<div><p>2</p><table></table></div>")
