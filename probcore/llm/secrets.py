@@ -111,8 +111,10 @@ def scan_documents(docs: DataFrame, rules=RULES, ledger: DataFrame | None = None
     """
     versions = blobs(docs)
     todo = pending(versions, rules, ledger)
-    wanted = todo.select(F.col("blob").alias("want"), F.col("doc_id").alias("carrier"), "todo")
-    contents = versions.join(wanted, versions["doc_id"].eqNullSafe(wanted["carrier"]) & (versions["blob"] == wanted["want"])).select("blob", "text", "todo")
+    # Carriers are met by a hash of their id, so that a null one has a key too, and rows that repeat a carrier are already together.
+    mark = F.xxhash64("doc_id").alias("carrier")
+    wanted = todo.select("blob", mark, "todo")
+    contents = versions.select("blob", mark, "text").join(wanted, ["blob", "carrier"]).dropDuplicates(["blob", "carrier"]).select("blob", "text", "todo")
     hit = F.struct("start", "rank", "stop")
     fresh = scan(contents, rules)
     rank_of = F.element_at(F.create_map(*[x for i, r in enumerate(rules) for x in (F.lit(r.key), F.lit(i))]), F.col("rule"))

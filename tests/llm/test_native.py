@@ -76,6 +76,15 @@ def test_secret_spans(docs):
         assert [r["n_assign"], r["n_access"], r["n_hex"]] == [sum(h[1] == k for h in hits) for k in range(3)]
 
 
+@pytest.mark.parametrize("carrier", [1, None])
+def test_repeated_carrier_is_scanned_once(docs, carrier):
+    text = "é password=abcdefgh1 tail 0123456789abcdef0123456789abcdef and token=abcdefghij end"
+    frame = docs([(carrier, text)] * 3 + [(9, text)] * (carrier is not None) + [(2, "clean")])
+    own = {r["spans"] for r in secrets.digest(frame).where("doc_id is null or doc_id != 2").collect()}
+    assert own == {",".join(f"{secrets.RULES[k].kind}:{a}:{z}" for a, k, z in brute_secrets(text))}
+    assert {r["text"] for r in secrets.redact(frame).where("text != 'clean'").collect()} == {"é [REDACTED] tail [REDACTED] and [REDACTED] end"}
+
+
 def test_ledger_scans_only_what_is_new(docs):
     first = docs([(1, TEXTS[3]), (2, "clean")])
     found, ledger = secrets.scan_documents(first)
