@@ -126,24 +126,41 @@ def test_removed_bytes_of_edited_copies(docs, seed):
 
 
 # Near duplicates.
-def brute_classes(rows):
-    sets = {}
-    for i, t in rows:
-        w = re.findall(WORDS, t or "")
-        sets[i] = Counter(tuple(w[p:p + 5]) for p in range(len(w) - 4)) if len(w) >= 5 else Counter([tuple(w)] if w else [])
-    parent = {i: i for i in sets}
+def weights_of(rows):
+    """The element weights by hand: ln(1 + T / c) of each slot's share of all elements, one set for each row."""
+    import pyarrow as pa
+
+    held = [set(near_dedup.elements(next(K.runs(pa.array([t or ""]))))[1].tolist()) for _, t in rows]
+    slot = lambda x: x >> (64 - near_dedup.SLOT_BITS)
+    c = Counter(slot(x) for s in held for x in s)
+    total = c.total()
+    weight = {x: math.log(1 + total / c[slot(x)]) for s in held for x in s}
+    return held, weight.__getitem__
+
+
+def brute_classes(rows, rules=("tfidf", "plain")):
+    held, weight = weights_of(rows)
+    total = lambda xs: sum(map(weight, xs))
+    sets = [Counter(tuple(w[p:p + 5]) for p in range(len(w) - 4)) if len(w) >= 5 else Counter([tuple(w)] if w else []) for w in (re.findall(WORDS, t or "") for _, t in rows)]
+    parent = list(range(len(rows)))
 
     def root(x):
         while parent[x] != x:
             x = parent[x]
         return x
 
-    for a in sets:
-        for b in sets:
-            if a < b and sets[a] and sets[b] and sum((sets[a] & sets[b]).values()) >= 0.8 * sum((sets[a] | sets[b]).values()):
-                x, y = root(a), root(b)
-                parent[max(x, y)] = min(x, y)
-    return {i: root(i) for i in sets}
+    for a in range(len(rows)):
+        for b in range(a):
+            if not sets[a] or not sets[b] or rows[a][0] is None or rows[b][0] is None:
+                continue
+            plain = sum((sets[a] & sets[b]).values()) >= 0.8 * sum((sets[a] | sets[b]).values())
+            if "plain" in rules and plain or "tfidf" in rules and held[a] & held[b] and total(held[a] & held[b]) >= 0.8 * total(held[a] | held[b]):
+                parent[root(a)] = root(b)
+    least = {}
+    for x in range(len(rows)):
+        if rows[x][0] is not None:
+            least[root(x)] = min(least.get(root(x), rows[x][0]), rows[x][0])
+    return {i: least.get(root(x)) for x, (i, _) in enumerate(rows)}
 
 
 def near_rows():
@@ -170,6 +187,38 @@ def test_classes(docs):
     assert near_dedup.classes(docs([(None, "a b c d e f"), (1, "x")])).where("doc_id is null").first()["class_id"] is None
 
 
+def test_links_under_either_weighting(docs):
+    """Short variants of one text hold a third of all shingles, so their common shingles weigh little."""
+    r, base, rows = random.Random(9), prose(77, 60, 5000).split(), []
+    for i in range(60):
+        w = list(base)
+        for at in r.sample(range(60), r.choice((0, 1, 1, 2, 3))):
+            w[at] = f"e{r.randrange(10**6)}"
+        rows.append((i, " ".join(w)))
+    rows += [(100 + i, prose(300 + i, 60, 5000)) for i in range(120)]
+    rows += [(300 + 2 * i + j, " ".join([*prose(900 + i, 60, 5000).split(), *base[20 * j:20 * j + 8]])) for i in range(12) for j in range(2)]
+    both, plain, weighted = brute_classes(rows), brute_classes(rows, ("plain",)), brute_classes(rows, ("tfidf",))
+    assert both != plain and both != weighted
+    got = {x["doc_id"]: x["class_id"] for x in near_dedup.classes(docs(rows)).collect()}
+    assert got == both
+
+
+def test_blocks_of_a_hot_bucket_lose_no_link(docs, monkeypatch):
+    monkeypatch.setattr(near_dedup, "BLOCK", 3)
+    monkeypatch.setattr(near_dedup, "PIECE", 50)
+    rows = near_rows()
+    monkeypatch.setattr(near_dedup.blocked, "__defaults__", (3,))
+    assert {x["doc_id"]: x["class_id"] for x in near_dedup.classes(docs(rows)).collect()} == brute_classes(rows)
+
+
+def test_two_texts_under_one_id(docs):
+    a, b = prose(1, 80), prose(2, 80)
+    got = Counter(tuple(x) for x in near_dedup.classes(docs([(5, a), (5, b), (7, b), (9, a), (9, "x y")])).collect())
+    assert got == Counter([(5, 5, 2), (5, 5, 2), (7, 5, 2), (9, 5, 2), (9, 9, 1)])
+    kept = [tuple(x)[:2] for x in near_dedup.keep_one(docs([(5, a), (5, b), (7, b), (9, a), (9, "x y")])).collect()]
+    assert sorted(kept) == sorted([(5, a), (5, b), (9, "x y")])
+
+
 def test_one_of_each_class_stays(docs):
     rows = near_rows() + [(3, near_rows()[3][1]), (None, "a"), (500, None)]
     frame = docs(rows).withColumn("class_id", F.lit(-1))
