@@ -2,8 +2,11 @@
 
 Every text is a blob named by its SHA-256. The ledger holds the pairs of blob
 and rule version that have been scanned, with their findings, so a run scans
-only pairs it has not seen, once per blob however many documents carry it, and
-then joins the findings back to all documents. All of it is DataFrame functions.
+only pairs it has not seen, once per blob however many documents carry it, appends
+them, and then joins the findings from the ledger back to all documents. A ledger
+with a path of its own lives on between runs over later versions of the documents.
+All of it is DataFrame functions. The scheme of a url is looked for in 31
+characters at most, so long runs of letters cost no more than their length.
 
 Defined results: a null text counts as empty; a document without findings has
 zero counts, the hash of "" and empty spans; repeated rows and copies of a text
@@ -12,11 +15,14 @@ all get the findings of their blob; other columns are ignored.
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from .store import shared_dir
+
 
 @dataclass(frozen=True)
 class Rule:
@@ -49,7 +55,7 @@ RULES = (
     Rule("jwt", r"eyJ[A-Za-z0-9_-]+\.[A-Za-z0-9_-]+\.[A-Za-z0-9_-]+", 0, 40),
     Rule("hub_token", r"gh[pousr]_[A-Za-z0-9]+", 0, 40),
     Rule("chat_token", r"xox[abprs]-[A-Za-z0-9-]+", 0, 15),
-    Rule("url_login", r"[a-z][a-z0-9+.-]*://[^\x00-\x20:@/]+:[^\x00-\x20:@/]+@"),
+    Rule("url_login", r"[a-z][a-z0-9+.-]{0,30}://[^\x00-\x20:@/]+:[^\x00-\x20:@/]+@"),
 )
 
 HITS = "array<struct<start:bigint,rank:int,stop:bigint>>"
@@ -68,13 +74,37 @@ def blobs(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", text.alias("text"), F.sha2(text, 256).alias("blob"))
 
 
+LEDGER = "blob string, rules array<string>, hits array<struct<rule:string,start:bigint,stop:bigint>>"
+
+
+class Ledger:
+    """The scanned pairs in a folder: a row for each blob and run, with the rule versions scanned and what they found.
+
+    Without a path it is a new, empty one in the shared folder. Runs append; a run
+    that fails before its rows are written adds nothing and is simply run again.
+    """
+
+    def __init__(self, spark: SparkSession, path: str | None = None):
+        self.spark, self.path, self.known = spark, path or f"{shared_dir(spark)}/ledger-{uuid.uuid4().hex}", path is not None
+
+    def rows(self) -> DataFrame:
+        if self.known:
+            place = self.spark._jvm.org.apache.hadoop.fs.Path(self.path)
+            self.known = place.getFileSystem(self.spark._jsparkSession.sessionState().newHadoopConf()).exists(place)
+        return self.spark.read.schema(LEDGER).parquet(self.path) if self.known else self.spark.createDataFrame([], LEDGER)
+
+    def append(self, rows: DataFrame) -> None:
+        rows.write.mode("append").parquet(self.path)
+        self.known = True
+
+
 def pending(versions: DataFrame, rules, ledger: DataFrame | None) -> DataFrame:
     """blob, doc_id of one carrier, and the rule versions that the ledger lacks; blobs with none are left out."""
     every = F.array(*[F.lit(r.key) for r in rules])
     seen = versions.groupBy("blob").agg(F.min("doc_id").alias("doc_id")).withColumn("todo", every)
     if ledger is None:
         return seen
-    done = ledger.groupBy("blob").agg(F.collect_set("rule").alias("done"))
+    done = ledger.groupBy("blob").agg(F.array_distinct(F.flatten(F.collect_list("rules"))).alias("done"))
     return (seen.join(done, "blob", "left")
             .withColumn("todo", F.when(F.col("done").isNull(), every).otherwise(F.array_except(every, "done")))
             .where(F.size("todo") > 0).drop("done"))
@@ -104,32 +134,28 @@ def scan(contents: DataFrame, rules=RULES) -> DataFrame:
     return at.where(keep).select("blob", rule_of.alias("rule"), (F.col("stop") - F.length("m")).alias("start"), "rank", "stop").distinct()
 
 
-def scan_documents(docs: DataFrame, rules=RULES, ledger: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
-    """(doc_id, blob, hits) of every row, and the rows to append to the ledger (blob, rule, hits).
-
-    The ledger keeps a row for each scanned pair, with or without findings.
-    """
+def unseen(docs: DataFrame, rules=RULES, ledger: DataFrame | None = None) -> DataFrame:
+    """Ledger rows for the pairs of blob and rule version that `ledger` lacks, each blob scanned once."""
     versions = blobs(docs)
     todo = pending(versions, rules, ledger)
     # Carriers are met by a hash of their id, so that a null one has a key too, and rows that repeat a carrier are already together.
     mark = F.xxhash64("doc_id").alias("carrier")
     wanted = todo.select("blob", mark, "todo")
     contents = versions.select("blob", mark, "text").join(wanted, ["blob", "carrier"]).dropDuplicates(["blob", "carrier"]).select("blob", "text", "todo")
-    hit = F.struct("start", "rank", "stop")
-    fresh = scan(contents, rules)
-    rank_of = F.element_at(F.create_map(*[x for i, r in enumerate(rules) for x in (F.lit(r.key), F.lit(i))]), F.col("rule"))
-    if ledger is not None:
-        old = (ledger.where(F.col("rule").isin([r.key for r in rules])).select("blob", "rule", F.explode("hits").alias("h"))
-               .select("blob", "rule", F.col("h.start").alias("start"), rank_of.alias("rank"), F.col("h.stop").alias("stop")))
-        known = fresh.unionByName(old)
-    else:
-        known = fresh
-    by_blob = known.groupBy("blob").agg(F.sort_array(F.collect_set(hit)).cast(HITS).alias("hits"))
-    out = versions.select("doc_id", "blob").join(by_blob, "blob", "left").select("doc_id", "blob", F.coalesce("hits", F.array().cast(HITS)).alias("hits"))
-    added = (todo.select("blob", F.explode("todo").alias("rule"))
-             .join(fresh.groupBy("blob", "rule").agg(F.sort_array(F.collect_set(hit)).cast(HITS).alias("hits")), ["blob", "rule"], "left")
-             .select("blob", "rule", F.coalesce("hits", F.array().cast(HITS)).alias("hits")))
-    return out, added
+    found = scan(contents, rules).groupBy("blob").agg(F.sort_array(F.collect_set(F.struct("rule", "start", "stop"))).alias("hits"))
+    none = F.array().cast("array<struct<rule:string,start:bigint,stop:bigint>>")
+    return todo.select("blob", F.col("todo").alias("rules")).join(found, "blob", "left").select("blob", "rules", F.coalesce("hits", none).alias("hits"))
+
+
+def scan_documents(docs: DataFrame, rules=RULES, ledger: Ledger | None = None) -> DataFrame:
+    """(doc_id, blob, hits) of every row: what the ledger lacks is scanned and appended, then findings are joined back from it."""
+    ledger = ledger or Ledger(docs.sparkSession)
+    ledger.append(unseen(docs, rules, ledger.rows() if ledger.known else None))
+    rank_of = F.element_at(F.create_map(*[x for i, r in enumerate(rules) for x in (F.lit(r.key), F.lit(i))]), F.col("h.rule"))
+    known = (ledger.rows().where(F.size("hits") > 0).select("blob", F.explode("hits").alias("h")).where(F.col("h.rule").isin([r.key for r in rules]))
+             .select("blob", F.struct(F.col("h.start").alias("start"), rank_of.alias("rank"), F.col("h.stop").alias("stop")).alias("hit")))
+    by_blob = known.groupBy("blob").agg(F.sort_array(F.collect_set("hit")).cast(HITS).alias("hits"))
+    return blobs(docs).select("doc_id", "blob").join(by_blob, "blob", "left").select("doc_id", "blob", F.coalesce("hits", F.array().cast(HITS)).alias("hits"))
 
 
 def spelled(hits: Column, rules=RULES) -> Column:
@@ -137,9 +163,9 @@ def spelled(hits: Column, rules=RULES) -> Column:
     return F.array_join(F.transform(hits, lambda h: F.concat_ws(":", F.element_at(kinds, h["rank"] + 1), h["start"], h["stop"])), ",")
 
 
-def digest(docs: DataFrame, rules=RULES) -> DataFrame:
+def digest(docs: DataFrame, rules=RULES, ledger: Ledger | None = None) -> DataFrame:
     """The counts and digests asked of the query, one row per document."""
-    found, _ = scan_documents(docs, rules)
+    found = scan_documents(docs, rules, ledger)
     base = [i for i, r in enumerate(rules) if r.base]
     count = lambda i: F.size(F.filter("hits", lambda h: h["rank"] == i)).cast("bigint")
     return found.select(
@@ -148,12 +174,12 @@ def digest(docs: DataFrame, rules=RULES) -> DataFrame:
         spelled(F.col("hits"), rules).alias("spans"))
 
 
-def redact(docs: DataFrame, rules=RULES, mark: str = "[REDACTED]") -> DataFrame:
+def redact(docs: DataFrame, rules=RULES, mark: str = "[REDACTED]", ledger: Ledger | None = None) -> DataFrame:
     """The documents with every found span replaced by `mark`, and n_chars as long as the new text.
 
     Overlapping spans become one mark. Documents without findings are unchanged.
     """
-    found, _ = scan_documents(docs, rules)
+    found = scan_documents(docs, rules, ledger)
     cuts = found.where(F.size("hits") > 0).groupBy("blob").agg(F.first("hits").alias("hits"))
     text = F.col("d.text")
     state = "struct<at:bigint,out:array<string>>"

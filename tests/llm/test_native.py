@@ -85,21 +85,31 @@ def test_repeated_carrier_is_scanned_once(docs, carrier):
     assert {r["text"] for r in secrets.redact(frame).where("text != 'clean'").collect()} == {"é [REDACTED] tail [REDACTED] and [REDACTED] end"}
 
 
-def test_ledger_scans_only_what_is_new(docs):
+def test_ledger_scans_only_what_is_new(docs, spark, tmp_path):
+    ledger = secrets.Ledger(spark, str(tmp_path / "ledger"))
     first = docs([(1, TEXTS[3]), (2, "clean")])
-    found, ledger = secrets.scan_documents(first)
-    assert ledger.count() == 2 * len(secrets.RULES)
+    secrets.scan_documents(first, ledger=ledger).collect()
+    assert ledger.rows().count() == 2 and all(len(r["rules"]) == len(secrets.RULES) for r in ledger.rows().collect())
     second = docs([(1, TEXTS[3]), (2, "clean"), (3, TEXTS[4]), (4, TEXTS[3])])
-    assert [r["doc_id"] for r in secrets.pending(secrets.blobs(second), secrets.RULES, ledger).collect()] == [3]
-    again, added = secrets.scan_documents(second, ledger=ledger)
-    assert added.select("blob").distinct().count() == 1
-    whole, _ = secrets.scan_documents(second)
-    assert sorted(map(str, again.collect())) == sorted(map(str, whole.collect()))
+    assert [r["doc_id"] for r in secrets.pending(secrets.blobs(second), secrets.RULES, ledger.rows()).collect()] == [3]
+    later = secrets.Ledger(spark, ledger.path)
+    again = sorted(map(str, secrets.scan_documents(second, ledger=later).collect()))
+    assert later.rows().count() == 3 and secrets.unseen(second, ledger=later.rows()).count() == 0
+    assert again == sorted(map(str, secrets.scan_documents(second).collect()))
+    assert sorted(map(str, secrets.digest(second, ledger=later).collect())) == sorted(map(str, secrets.digest(second).collect()))
     changed = [secrets.Rule(r.kind, r.pattern, r.group, r.least, 2 if r.kind == "hex" else 1, r.base) for r in secrets.RULES]
-    todo = secrets.pending(secrets.blobs(first), changed, ledger).collect()
+    todo = secrets.pending(secrets.blobs(first), changed, later.rows()).collect()
     assert {tuple(r["todo"]) for r in todo} == {("hex@2",)}
 
 
+def test_long_runs_of_letters_cost_their_length(docs):
+    import time
+
+    began = time.monotonic()
+    secrets.digest(docs([(1, "a" * 1_000_000 + "://x"), (2, "z" * 500_000 + "@")])).collect()
+    assert time.monotonic() - began < 20
+
+
 def test_redaction(docs):
     text = "é password=abcdefgh1 tail 0123456789abcdef0123456789abcdef"
     got = {r["doc_id"]: (r["text"], r["n_chars"]) for r in secrets.redact(docs([(1, text), (2, "clean"), (3, None), (4, "")])).collect()}
@@ -170,6 +180,13 @@ def test_containment_is_exact(docs):
     assert decontaminate.contained(frame.limit(0), items).count() == 0 and decontaminate.contained(frame, items.limit(0)).count() == 0
 
 
+def test_items_under_five_words_are_found(docs, spark):
+    frame = docs([(1, "a red fox ran"), (2, "Red, FOX!"), (3, "fox red"), (4, None), (5, "one two three four five six")])
+    items = spark.createDataFrame([(1, "red fox"), (2, "fox"), (3, "two three four five"), (4, ""), (5, "two three four five six")], "item_id bigint, text string")
+    got = {(r["doc_id"], r["item_id"]) for r in native(decontaminate.contained(frame, items)).collect()}
+    assert got == {(1, 1), (2, 1), (1, 2), (2, 2), (3, 2), (5, 3), (5, 5)}
+
+
 def test_no_contained_item_lacks_a_sketch_hit(docs):
     import random
 
