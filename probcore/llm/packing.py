@@ -23,7 +23,7 @@ rows are documents of their own; other columns are ignored.
 from __future__ import annotations
 
 import zlib
-from collections import defaultdict
+from collections import Counter, defaultdict
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -38,6 +38,8 @@ CAPACITY = 2048
 END_ID = 0
 VOCABULARY, RANKS = "byte_bpe_50k.json", "byte_bpe_50k.tiktoken"
 SPECIAL = "<|endoftext|>"
+#: Pairs of groups that the search may look at; what it bounds is the driver's time, and no piece is left out by it.
+LOOKS = 200_000
 
 
 @lru_cache(maxsize=2)
@@ -154,8 +156,9 @@ def _better(a: tuple[int, ...], b: tuple[int, ...], capacity: int) -> tuple[tupl
     """The change between a fuller bin a and an emptier bin b that raises the sum of squared fills most: what a then holds, and b."""
     room, best, change = capacity - sum(a), 0, None
     gap = sum(a) - sum(b)
-    ones = sorted(set(b), reverse=True)
-    pairs = {(x, y) for i, x in enumerate(b) for y in b[i + 1:]} if len(b) <= 64 else set()
+    held = Counter(b)
+    ones = sorted(held, reverse=True)
+    pairs = [(x, y) for i, x in enumerate(ones) for y in ones[i:] if x != y or held[x] > 1]
     for give in [(), *((x,) for x in set(a))]:
         for get in [*((x,) for x in ones), *pairs]:
             d = sum(get) - sum(give)
@@ -165,35 +168,38 @@ def _better(a: tuple[int, ...], b: tuple[int, ...], capacity: int) -> tuple[tupl
     return change
 
 
-def local_search(bins: Bins, rounds: int = 2_000, look: int = 48) -> Bins:
-    """Raise the squared fills between underfull bins until no looked-at change does, at most `rounds` steps.
+def local_search(bins: Bins, looks: int = LOOKS) -> Bins:
+    """Raise the squared fills between underfull bins, from the emptiest giver on, until no change does.
 
-    A step takes the emptiest bin as giver and looks at the `look` underfull groups of most room that differ from it.
+    It ends as well where the bins are as few as their total length allows, which
+    no change can better, and after `looks` pairs of groups have been looked at.
     """
     stuck: set[tuple[tuple[int, ...], tuple[int, ...]]] = set()
-    for _ in range(rounds):
-        rooms = sorted((r for r in bins.by_room if r > 0), reverse=True)
-        open_ = [(c, n) for r in rooms[:look] for c, n in list(bins.by_room[r].items())[:look]][:look]
-        done = True
-        for b, nb in open_[:8]:
+    total = sum(n * sum(c) for c, n in bins.groups())
+    while looks > 0 and bins.count() > -(-total // bins.capacity):
+        open_ = [(c, n) for r in sorted((r for r in bins.by_room if r > 0), reverse=True) for c, n in bins.by_room[r].items()]
+        found = None
+        for b, nb in open_:
             for a, na in open_:
                 if (a, b) in stuck or sum(a) < sum(b) or a == b and nb < 2:
                     continue
+                looks -= 1
                 change = _better(a, b, bins.capacity)
-                if change is None:
-                    stuck.add((a, b))
-                    continue
-                n = nb // 2 if a == b else min(na, nb)
-                bins.take(a, n)
-                bins.take(b, n)
-                bins.add(change[0], n)
-                bins.add(change[1], n)
-                done = False
-                break
-            if not done:
+                if change is not None:
+                    found = (a, b, nb // 2 if a == b else min(na, nb), change)
+                    break
+                stuck.add((a, b))
+                if looks <= 0:
+                    return bins
+            if found:
                 break
-        if done:
+        if not found:
             break
+        a, b, n, change = found
+        bins.take(a, n)
+        bins.take(b, n)
+        bins.add(change[0], n)
+        bins.add(change[1], n)
     return bins
 
 
