@@ -22,8 +22,8 @@ apart, and only distinct phrases at the edges of repeats are opened. Hashes have
 64 bits. Groups are counted by partial aggregates and joined back, never gathered.
 
 Defined results: a null text is empty; texts under 200 bytes lose nothing; exact
-repeats of a row count as two documents; rows with a null doc_id lose nothing
-and count for nobody; other columns are ignored.
+repeats of a row count as two documents; rows with a null doc_id are documents of
+their own; texts under one doc_id are told apart; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -89,7 +89,7 @@ def parse(docs: DataFrame, window: int = WINDOW, key: int = KEY) -> DataFrame:
                     [pa.array(K.signed(k)), pa.array(K.signed(b)), pa.array(ids[run.first + text]), pa.array((lo - run.starts[text]).astype(np.int32)), pa.array(count.astype(np.int32)), pa.array((trigger - lo).astype(np.int32))],
                     ["k", "b", "doc_id", "lo", "n", "t"])
 
-    return docs.where("doc_id is not null").select("doc_id", "text").mapInArrow(kernel, "k long, b long, doc_id long, lo int, n int, t int")
+    return docs.select("doc_id", "text").mapInArrow(kernel, "k long, b long, doc_id long, lo int, n int, t int")
 
 
 def _parts(batch: pa.RecordBatch, run: K.Run, names: tuple[str, ...]) -> list[np.ndarray]:
@@ -154,7 +154,10 @@ def _by_document(rows: DataFrame, *fields: str) -> DataFrame:
 
 
 def repeated(docs: DataFrame, window: int = WINDOW, key: int = KEY) -> DataFrame:
-    """(doc_id, spans array<struct<lo, stop>>): stretches of bytes, places in the text, covered by repeated windows."""
+    """(doc_id, spans array<struct<lo, stop>>): stretches of bytes, places in the text, covered by repeated windows.
+
+    `doc_id` is any long that tells texts apart.
+    """
     stop = (F.col("lo") + F.col("n") - 1 + window).alias("stop")
     parsed = parse(docs, window, key)
     keys = materialize(parsed.groupBy("k").agg(F.count("*").alias("c")).where("c > 1").select("k"), "keys")
@@ -188,7 +191,7 @@ def cut_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
                 for i in range(len(run)):
                     own, s = data[run.starts[i]:run.stops[i]], spans[run.first + i]
                     if s.is_valid and len(s.values):
-                        lo, stop = (s.values.field(x).to_numpy(zero_copy_only=False).astype(np.int64) for x in ("lo", "stop"))
+                        lo, stop = (np.minimum(s.values.field(x).to_numpy(zero_copy_only=False).astype(np.int64), size[i]) for x in ("lo", "stop"))
                         order = np.argsort(lo, kind="stable")
                         lo, reach = lo[order], np.maximum.accumulate(stop[order])
                         new = np.flatnonzero(np.concatenate([[True], lo[1:] > reach[:-1]]))
@@ -200,7 +203,10 @@ def cut_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
                     [batch.column("doc_id").slice(run.first, len(run)), pa.array(size.astype(np.int64)), pa.array(removed), pa.array(count), pa.array(kept, pa.binary())],
                     ["doc_id", "n_bytes", "n_removed", "n_spans", "kept"])
 
-    found = docs.select("doc_id", "text").join(repeated(docs, window), "doc_id", "left")
+    # Rows are told apart by id and text, so null ids count too and texts under one id don't mix.
+    named = docs.select("doc_id", "text", F.xxhash64("doc_id", "text").alias("named"))
+    spans = repeated(named.select(F.col("named").alias("doc_id"), "text"), window).withColumnRenamed("doc_id", "named")
+    found = named.join(spans, "named", "left")
     return found.select("doc_id", "text", "spans").mapInArrow(kernel, "doc_id long, n_bytes long, n_removed long, n_spans long, kept binary")
 
 
