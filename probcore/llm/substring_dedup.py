@@ -11,7 +11,8 @@ Anchors are about |D| / v of the words. Group sizes are counted by partial
 aggregates and joined back, so a passage in a third of all documents never
 meets in one task. Hashes have 64 bits.
 
-Defined results: a null text has no words; doc_id names a document, exact repeats
+Defined results: a null text has no words; doc_id names a document, so texts under
+one doc_id are cut at each other's places too, as far as they reach; exact repeats
 of a row get the row's result each; rows with a null doc_id lose nothing and
 count for nobody; other columns are ignored.
 """
@@ -67,6 +68,7 @@ def windows(docs: DataFrame, marks: DataFrame, window: int = WINDOW) -> DataFram
                 near = np.zeros(len(words.begin) + 1, np.int32)
                 for i in range(len(run)):
                     a = marked[run.first + i].values.to_numpy(zero_copy_only=False).astype(np.int64)
+                    a = a[a < words.count[i]]
                     first = words.first[i]
                     np.add.at(near, first + np.maximum(a - PERIOD + 1, 0), 1)
                     np.add.at(near, first + a + 1, -1)
@@ -96,7 +98,8 @@ def covered(run: K.Run, words: K.Words, places, window: int) -> np.ndarray:
     for i in range(len(run)):
         a = places[run.first + i]
         if a.is_valid and len(a.values):
-            at = np.unique(a.values.to_numpy(zero_copy_only=False)).astype(np.int64) + words.first[i]
+            at = np.unique(a.values.to_numpy(zero_copy_only=False)).astype(np.int64)
+            at = at[at < words.count[i]] + words.first[i]
             depth[at] += 1
             np.subtract.at(depth, np.minimum(at + window, words.first[i] + words.count[i]), 1)
     return np.cumsum(depth[:-1]) > 0
