@@ -19,7 +19,8 @@ broadcast if they take no more than BROADCAST_BYTES, else by a join.
 Defined results: null html gives empty text; a null url is a host of its own
 (""); a page without content blocks has empty text; a host's text is only taken for
 template if at least MIN_PAGES pages have it and their main texts differ;
-repeated rows are pages of their own; other columns are ignored.
+repeated rows are pages of their own; elements nested over MAX_DEPTH deep are taken
+for siblings; a quote that is never closed ends with its tag; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -27,9 +28,9 @@ from __future__ import annotations
 import html as entities
 import json
 import re
-import zlib
 from collections.abc import Iterator
 from functools import lru_cache
+from hashlib import blake2b
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -43,6 +44,8 @@ BROADCAST_BYTES = 32 << 20
 SALTS = 32
 #: A container is entered while it holds this share of its parent's text.
 DOMINANT = 0.8
+#: Elements nested deeper are laid side by side at this depth, as browsers do.
+MAX_DEPTH = 200
 
 #: Fixed values of the HTML standard and common naming habits.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -60,7 +63,7 @@ ZONE_WORDS = frozenset(
 MAIN_WORDS = frozenset("article articlebody".split())
 HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 
-_MARKUP = re.compile(r"""<!--.*?(?:-->|$)|<(/?)([A-Za-z][^\s/>]*)((?:[^>"']|"[^"]*"|'[^']*')*)>|<[!?/][^>]*>""", re.S)
+_MARKUP = re.compile(r"""<!--.*?(?:-->|$)|<(/?)([A-Za-z][^\s/>]*)((?:=\s*+(?:"[^"]*+"|'[^']*+'|[^\s"'>][^\s>]*+)|[^>])*+)>|<[!?/][^>]*>""", re.S)
 _ATTRIBUTE = re.compile(r"""([^\s=/"'>]+)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+)))?""")
 _WORD = re.compile(r"[a-z]+")
 _DIGITS = re.compile(r"\d+")
@@ -160,7 +163,7 @@ def parse(page: str) -> Node:
             stack.append((tag, stack[-1][1]))
             continue
         node = Node(label)
-        stack[-1][1].children.append(node)
+        stack[min(len(stack), MAX_DEPTH) - 1][1].children.append(node)
         stack.append((tag, node))
     return root
 
@@ -200,12 +203,17 @@ def clean(parts: list[str]) -> str:
     return " ".join(entities.unescape("".join(parts)).split())
 
 
+def digest(data: bytes) -> int:
+    """Seven bytes, and no linear code: equal edits of two texts must not cancel out."""
+    return int.from_bytes(blake2b(data, digest_size=7).digest(), "little")
+
+
 def summarise(same: list[Node]) -> Merged:
     """One page's repeated node."""
     label = same[0].label
     if label == "#":
         texts = [clean(x.text) for x in same]
-        d = zlib.crc32("\n".join(texts).encode())
+        d = digest("\n".join(texts).encode("utf-8", "surrogatepass"))
         return Merged("#", 1, sum(map(len, texts)), d, d)
     if len(same) == 1:
         return Merged(label, children=[summarise(g) for _, g in collapse(same[0].children)])
@@ -224,7 +232,7 @@ def chained(a: Merged, b: Merged) -> Merged:
     """Two parts of one page with equal shapes: their texts follow one another."""
     a.chars += b.chars
     if a.label == "#":
-        a.lo = a.hi = zlib.crc32(b.lo.to_bytes(4, "little"), a.lo)
+        a.lo = a.hi = digest(b"%d %d" % (a.lo, b.lo))
     for x, y in zip(a.children, b.children, strict=True):
         chained(x, y)
     return a
@@ -275,7 +283,7 @@ def merge(a: Merged, b: Merged, within: bool = False, memo: dict | None = None)
     memo = {} if memo is None else memo
     children = [merge(x, y, within, memo) if x is not None and y is not None else (x if x is not None else y) for x, y in align(a.children, b.children, memo)]
     if within:
-        lo = hi = zlib.crc32(b.lo.to_bytes(4, "little"), a.lo)
+        lo = hi = digest(b"%d %d" % (a.lo, b.lo))
         return Merged(a.label, 1, a.chars + b.chars, lo, hi, a.main_lo, a.main_hi, children)
     return Merged(a.label, a.n + b.n, a.chars + b.chars, min(a.lo, b.lo), max(a.hi, b.hi), min(a.main_lo, b.main_lo), max(a.main_hi, b.main_hi), children)
 

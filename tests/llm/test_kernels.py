@@ -86,12 +86,12 @@ def test_removed_windows(docs):
 
 def brute_bytes(rows, size=200):
     data = [(i, (t or "").encode()) for i, t in rows]
-    count = Counter(d[p:p + size] for i, d in data if i is not None for p in range(len(d) - size + 1))
+    count = Counter(d[p:p + size] for i, d in data for p in range(len(d) - size + 1))
     out = {}
     for i, d in data:
         gone = bytearray(len(d))
         for p in range(len(d) - size + 1):
-            if i is not None and count[d[p:p + size]] > 1:
+            if count[d[p:p + size]] > 1:
                 gone[p:p + size] = b"\1" * size
         out[i] = (len(d), sum(gone), len(re.findall(b"\1+", bytes(gone))), hashlib.sha256(bytes(x for x, g in zip(d, gone, strict=True) if not g)).hexdigest())
     return out
@@ -338,6 +338,15 @@ def test_local_search_keeps_pieces_and_never_adds_bins(seed):
     assert all(sum(c) <= 100 for c, _ in done.groups())
 
 
+def test_bins_of_many_pieces_give_too():
+    bins = packing.Bins(1000)
+    for content in ((5,) * 100 + (7,) * 40, (990,), (210,)):
+        bins.add(content, 1)
+    done = packing.local_search(bins)
+    assert done.count() == 2 and sum(n * sum(c) for c, n in done.groups()) == 1980
+    assert packing._better((985, 3), (8, 7) + (2,) * 70, 1000) is not None
+
+
 def test_local_search_empties_a_bin():
     bins = packing.Bins(10)
     for content in ((6, 2), (5, 3), (4,)):
@@ -394,6 +403,27 @@ def test_each_layout_of_a_host_keeps_its_own_text(spark):
     assert got == want
 
 
+def test_attributes_depth_and_quotes(spark):
+    text = lambda s: html_extract.extract(s, lambda t: html_extract.chosen(t, t, html_extract.slots_of(t)))
+    assert text("<p title=it's>a</p><p>b's</p>") == "a\nb's"
+    assert text('<p class="x>Hello</p><p>you</p>') == "Hello\nyou"
+    assert text("""<p a='>' b=">" c>x</p>""") == "x"
+    deep = "<div>" * 5000 + "<p>inside</p>" + "</div>" * 5000
+    frame = spark.createDataFrame([(i, "http://a.example.org/", deep) for i in range(4)], "page_id bigint, url string, html string")
+    assert {r["text"] for r in html_extract.main_texts(frame).collect()} == {"inside"}
+
+
+def test_constant_nodes_are_template_without_any_marks(spark, monkeypatch):
+    """No article, no main, no class and no zone element: only alignment tells the frame from the text."""
+    page = lambda i: f"<body><div><table><tr><td>Home</td><td>News</td></tr></table><h3>The Daily</h3><div><h2>Head {i}</h2><p>Body {i} one.</p><p>Body {i} two.</p><ul><li>All rights kept</li></ul></div></div></body>"
+    rows = [(i, f"http://plain.example.org/{i}", page(i)) for i in range(8)]
+    frame = spark.createDataFrame(rows, "page_id bigint, url string, html string")
+    told = lambda: {r["page_id"]: r["text"] for r in html_extract.main_texts(frame).collect()}
+    assert told() == {i: f"Head {i}\nBody {i} one.\nBody {i} two." for i in range(8)}
+    alone = html_extract.extract(page(1), lambda t: html_extract.chosen(t, t, html_extract.slots_of(t)))
+    assert "All rights kept" in alone
+
+
 def test_tree_matching_aligns_optional_parts():
     tree = lambda s: html_extract.page_tree(html_extract.parse(s))
     a, b = tree("<div><p>1</p><ul><li>x</ul><table></table></div>"), tree("<div><p>2</p><table></table></div>")
