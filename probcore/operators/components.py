@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..sources.pins import materialize
+from ..sources.pins import discard, materialize
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -17,12 +17,17 @@ def components(links: DataFrame) -> DataFrame:
     """
     both = materialize(links.select("a", "b").unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "links")
     labels = materialize(both.groupBy(F.col("a").alias("v")).agg(F.least(F.min("b"), F.first("a")).alias("root")), "labels")
+    last = labels
     while True:
         at_b = labels.select(F.col("v").alias("b"), "root")
         near = both.join(at_b, "b").groupBy(F.col("a").alias("v")).agg(F.min("root").alias("near"))
         pulled = materialize(labels.join(near, "v").select("v", F.col("root").alias("was"), F.least("root", "near").alias("root")), "pulled")
         jump = pulled.select(F.col("v").alias("root"), F.col("root").alias("up"))
         moved = materialize(pulled.join(jump, "root").select("v", "was", F.least("root", "up").alias("root")), "labels")
-        labels = moved.select("v", "root")
-        if moved.where("root != was").isEmpty():
+        done = moved.where("root != was").isEmpty()
+        discard(pulled)
+        discard(last)
+        labels, last = moved.select("v", "root"), moved
+        if done:
+            discard(both)
             return labels

@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..sources.pins import materialize
+from ..sources.pins import discard, materialize
 from .edges import degrees, directed, induced
 
 
@@ -21,22 +21,43 @@ def k_core(edges: DataFrame, k: int) -> DataFrame:
 
 
 def core_numbers(edges: DataFrame, method: str = "hindex") -> DataFrame:
-    """(vertex, core). `hindex`: each vertex takes the h-index of its neighbours' values until none changes. `peel`: one k after another."""
+    """(vertex, core). `hindex`: each vertex takes the h-index of its neighbours' values until none changes. `peel`: one k after another.
+
+    Neighbours are counted by value, cut at the vertex's own, before they meet, so
+    a hub's row holds a count for each value and not an entry for each neighbour.
+    """
     if method == "peel":
         return _by_levels(edges)
     if method != "hindex":
         raise ValueError(f"unknown method {method!r}")
     both = materialize(directed(edges).select("u", "v"), "links")
     now = materialize(both.groupBy(F.col("u").alias("vertex")).agg(F.count("*").cast("int").alias("core")), "core")
+    last = now
     while True:
-        seen = both.join(now.select(F.col("vertex").alias("v"), "core"), "v").groupBy(F.col("u").alias("vertex")).agg(F.sort_array(F.collect_list("core"), asc=False).alias("h"))
-        h_index = F.size(F.filter(F.col("h"), lambda x, i: x >= i + 1))
-        new = materialize(now.join(seen, "vertex").select("vertex", F.col("core").alias("was"), F.least("core", h_index).alias("core")), "core")
-        now = new.select("vertex", "core")
-        if new.where("core < was").isEmpty():
+        own = now.select(F.col("vertex").alias("u"), F.col("core").alias("cap"))
+        met = both.join(now.select(F.col("vertex").alias("v"), "core"), "v").join(own, "u")
+        counts = met.groupBy(F.col("u").alias("vertex"), F.least("core", "cap").alias("x")).agg(F.count("*").alias("c"))
+        seen = counts.groupBy("vertex").agg(F.sort_array(F.collect_list(F.struct("x", "c")), asc=False).alias("h"))
+        new = materialize(now.join(seen, "vertex").select("vertex", F.col("core").alias("was"), F.least("core", h_index("h")).alias("core")), "core")
+        done = new.where("core < was").isEmpty()
+        discard(last)
+        now, last = new.select("vertex", "core"), new
+        if done:
+            discard(both)
             return now
 
 
+def h_index(counts: str) -> Column:
+    """The largest t with t or more values of t or more, from counts (x, c) by falling x."""
+    zero = F.struct(F.lit(0).cast("bigint").alias("n"), F.lit(0).alias("t"))
+
+    def step(s: Column, e: Column) -> Column:
+        n = s["n"] + e["c"]
+        return F.struct(n.alias("n"), F.greatest(s["t"], F.least(e["x"].cast("bigint"), n).cast("int")).alias("t"))
+
+    return F.aggregate(counts, zero, step, lambda s: s["t"])
+
+
 def _by_levels(edges: DataFrame) -> DataFrame:
     out, k, left = None, 1, edges
     while True:

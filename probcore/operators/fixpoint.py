@@ -13,15 +13,20 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..sources.pins import materialize
+from ..sources.pins import discard, materialize
 from . import states
+from .components import components
 from .cores import core_numbers, with_edge_core
 from .edges import directed
 
 STATE = "vertex long, core int, xs array<double>, changed boolean"
+#: Neighbours that one row may hold; a vertex of more takes its steps by ranges of their values.
+HUB = 1 << 16
+#: Ranges of a hub's neighbours by value; what one range holds beyond HUB entries of one value is cut by a hash.
+RANGES = 64
 
 
 def _kernel(ks: tuple[int, ...]):
@@ -63,7 +68,9 @@ def fixpoint(edges: DataFrame, ks=None, cores: DataFrame | None = None, frontier
     """(k, vertex, eta) for the given ks, or for 1 up to the largest core number.
 
     `start` gives values at or above the answer (k, vertex, eta) to go on from, as
-    after deletions. With `frontier`, a round evaluates only neighbours of what changed.
+    after deletions. With `frontier`, a round evaluates only neighbours of what
+    changed, and only their links meet the state. Vertices with more than HUB
+    neighbours take their steps by `chunked_step`.
     """
     cores = materialize(core_numbers(edges), "cores") if cores is None else cores
     if ks is None:
@@ -80,100 +87,177 @@ def fixpoint(edges: DataFrame, ks=None, cores: DataFrame | None = None, frontier
         now = now.join(known, "vertex", "left").select("vertex", "core", F.when(F.col("m").isNull(), F.col("xs")).otherwise(upper).alias("xs"))
     now = materialize(now.withColumn("changed", F.lit(True)), "state")
     step = _kernel(ks)
+    hubs = materialize(links.groupBy("u").agg(F.count("*").alias("deg")).where(F.col("deg") > HUB).select("u"), "hubs")
+    some = not hubs.isEmpty()
+    plain = materialize(links.join(hubs, "u", "left_anti"), "plain") if some else links
+    heavy = materialize(links.join(hubs, "u", "left_semi"), "heavy") if some else None
     for _ in range(max_rounds):
         sent = now.select(F.col("vertex").alias("v"), F.col("xs").alias("vx"))
-        got = links.join(sent, "v")
-        if frontier:
-            due = links.join(now.where("changed").select(F.col("vertex").alias("v")), "v", "left_semi").select("u").distinct()
-            got = got.join(due, "u", "left_semi")
-        near = got.groupBy(F.col("u").alias("vertex")).agg(F.collect_list(F.struct("p", F.col("vx").alias("xs"))).alias("nbrs"))
+        moved = now.where("changed").select(F.col("vertex").alias("v"))
+
+        def due(of: DataFrame, moved: DataFrame = moved) -> DataFrame:
+            return of.join(of.join(moved, "v", "left_semi").select("u").distinct(), "u", "left_semi") if frontier else of
+
+        near = due(plain).join(sent, "v").groupBy(F.col("u").alias("vertex")).agg(F.collect_list(F.struct("p", F.col("vx").alias("xs"))).alias("nbrs"))
         new = near.join(now.select("vertex", "core", "xs"), "vertex").select("vertex", "core", "xs", "nbrs").mapInArrow(step, STATE)
-        rest = now.join(new.select("vertex"), "vertex", "left_anti").select("vertex", "core", "xs", F.lit(False).alias("changed")) if frontier else None
-        now = materialize(new if rest is None else new.unionByName(rest), "state")
-        moved = now.where("changed").count()
+        if some:
+            each = due(heavy).join(sent, "v").select("u", "p", F.posexplode("vx").alias("i", "x"))
+            best = chunked_step(each.select("u", F.element_at(listed, F.col("i") + 1).alias("k"), "x", "p")).groupBy(F.col("u").alias("vertex")).agg(F.map_from_entries(F.collect_list(F.struct("k", "best"))).alias("m"))
+            fresh = F.transform("xs", lambda x, i: F.least(x, F.coalesce(F.element_at("m", F.element_at(listed, i + 1)), F.lit(0.0))))
+            by_range = now.select("vertex", "core", "xs").join(best, "vertex").select("vertex", "core", F.col("xs").alias("was"), fresh.alias("xs"))
+            new = new.unionByName(by_range.select("vertex", "core", "xs", (F.col("xs") != F.col("was")).alias("changed")))
+        if frontier:
+            new = materialize(new, "new")
+            rest = now.join(new.select("vertex"), "vertex", "left_anti").select("vertex", "core", "xs", F.lit(False).alias("changed"))
+            after = materialize(new.unionByName(rest), "state")
+        else:
+            after = materialize(new, "state")
+        count = after.where("changed").count()
+        discard(new)
+        discard(now)
+        now = after
         if log is not None:
-            log.append(moved)
-        if not moved:
+            log.append(count)
+        if not count:
             break
     at = now.select("vertex", F.posexplode("xs").alias("i", "eta"))
     return at.select(F.element_at(listed, F.col("i") + 1).alias("k"), "vertex", "eta").where("eta > 0")
 
 
-def chunked_step(messages: DataFrame, k: int, buckets: int = 16) -> DataFrame:
-    """(u, best) for rows (u, x, p): one step in which no task holds all neighbours of a hub.
+def chunked_step(messages: DataFrame, ranges: int = RANGES, hub: int | None = None) -> DataFrame:
+    """(u, k, best) for rows (u, k, x, p): one step in which no task holds all neighbours of a hub.
 
-    Neighbours are cut by their value into buckets; each bucket is folded apart, the
-    few bucket states are merged from the top down, and each bucket is then searched
-    from the state of all higher ones.
+    The neighbours of each (u, k) are cut by rank: quantiles of their values bound
+    `ranges` ranges. Equal values may be cut anywhere, so a range of one value is
+    spread by a hash of its entries. Each piece is folded apart, the few states are
+    merged from the highest range down, and each piece is searched from the state of
+    all higher ones.
     """
-    cut = messages.withColumn("bucket", F.least(F.floor(F.col("x") * buckets), F.lit(buckets - 1)).cast("int"))
+    hub = hub or HUB
+    cuts = messages.groupBy("u", "k").agg(F.percentile_approx("x", [i / ranges for i in range(1, ranges)], 10_000).alias("q"), F.count("*").alias("n"))
+    # Values equal to a cut have a range of their own: 2 i for the i-th cut, odd numbers between the cuts.
+    above = F.size(F.filter("q", lambda y: y < F.col("x")))
+    equal = F.array_contains("q", F.col("x"))
+    spread = F.when(equal, F.pmod(F.xxhash64("p", "tag"), F.ceil(F.col("n") / hub))).otherwise(F.lit(0))
+    cut = (messages.withColumn("tag", F.monotonically_increasing_id()).join(cuts, ["u", "k"])
+           .select("u", "k", "x", "p", (above * 2 + equal.cast("int")).alias("bucket"), spread.cast("int").alias("part")))
+    key = ["u", "k", "bucket", "part"]
 
     def folded(key: tuple, table: pa.Table) -> pa.Table:
-        st = states.fold(table.column("p").to_numpy()[None, :], k)[0]
-        return pa.table({"u": [key[0].as_py()], "bucket": pa.array([key[1].as_py()], pa.int32()), "st": pa.array([st.tolist()], pa.list_(pa.float64()))})
+        st = states.fold(table.column("p").to_numpy()[None, :], key[1].as_py())[0]
+        return pa.table({**_named(key), "st": pa.array([st.tolist()], pa.list_(pa.float64()))})
 
-    def above(key: tuple, table: pa.Table) -> pa.Table:
-        rows = sorted(zip(table.column("bucket").to_pylist(), table.column("st").to_pylist(), strict=True), reverse=True)
+    def above_all(key: tuple, table: pa.Table) -> pa.Table:
+        k = key[1].as_py()
+        rows = sorted(zip(*(table.column(c).to_pylist() for c in ("bucket", "part", "st")), strict=True), reverse=True)
         st, out = states.start(1, k)[0], []
-        for bucket, own in rows:
-            out.append((bucket, st.tolist()))
+        for _, _, own in rows:
+            out.append(st.tolist())
             st = states.merge(st[None, :], np.array(own)[None, :])[0]
-        return pa.table({"u": [key[0].as_py()] * len(out), "bucket": pa.array([b for b, _ in out], pa.int32()), "st": pa.array([s for _, s in out], pa.list_(pa.float64()))})
+        n = len(rows)
+        return pa.table({"u": pa.array([key[0].as_py()] * n, pa.int64()), "k": pa.array([k] * n, pa.int32()), "bucket": pa.array([r[0] for r in rows], pa.int32()),
+                         "part": pa.array([r[1] for r in rows], pa.int32()), "st": pa.array(out, pa.list_(pa.float64()))})
 
     def searched(key: tuple, table: pa.Table) -> pa.Table:
         x, p = table.column("x").to_numpy()[None, :], table.column("p").to_numpy()[None, :]
-        best, _ = states.best_theta(x, p, k, np.array([table.column("st")[0].as_py()]))
-        return pa.table({"u": [key[0].as_py()], "best": best})
+        best, _ = states.best_theta(x, p, key[1].as_py(), np.array([table.column("st")[0].as_py()]))
+        return pa.table({"u": pa.array([key[0].as_py()], pa.int64()), "k": pa.array([key[1].as_py()], pa.int32()), "best": best})
+
+    schema = "u long, k int, bucket int, part int, st array<double>"
+    pieces = cut.groupBy(*key).applyInArrow(folded, schema)
+    prefix = pieces.groupBy("u", "k").applyInArrow(above_all, schema)
+    found = cut.join(prefix, key).groupBy(*key).applyInArrow(searched, "u long, k int, best double")
+    return found.groupBy("u", "k").agg(F.max("best").alias("best"))
+
 
-    parts = cut.groupBy("u", "bucket").applyInArrow(folded, "u long, bucket int, st array<double>")
-    prefix = parts.groupBy("u").applyInArrow(above, "u long, bucket int, st array<double>")
-    found = cut.join(prefix, ["u", "bucket"]).groupBy("u", "bucket").applyInArrow(searched, "u long, best double")
-    return found.groupBy("u").agg(F.max("best").alias("best"))
+def _named(key: tuple) -> dict:
+    return {n: pa.array([x.as_py()], t) for n, x, t in zip(("u", "k", "bucket", "part"), key, (pa.int64(), pa.int32(), pa.int32(), pa.int32()), strict=True)}
 
 
-def fixpoint_chunked(edges: DataFrame, k: int, buckets: int = 16) -> DataFrame:
-    """(k, vertex, eta) of one k, every step chunked."""
+def fixpoint_chunked(edges: DataFrame, k: int, ranges: int = 16) -> DataFrame:
+    """(k, vertex, eta) of one k, every step by ranges for every vertex."""
     cores = materialize(core_numbers(edges), "cores")
     links = materialize(directed(with_edge_core(edges, cores).where(F.col("ec") >= k)), "links")
-    now = materialize(cores.where(F.col("core") >= k).select("vertex", F.lit(1.0).alias("x")), "state")
+    now = last = materialize(cores.where(F.col("core") >= k).select("vertex", F.lit(1.0).alias("x")), "state")
     while True:
-        new = chunked_step(links.join(now.withColumnRenamed("vertex", "v"), "v").select("u", "x", "p"), k, buckets)
-        both = materialize(now.join(new.withColumnRenamed("u", "vertex"), "vertex").select("vertex", F.col("x").alias("was"), F.least("x", "best").alias("x")), "state")
-        now = both.select("vertex", "x")
-        if both.where("x < was").isEmpty():
+        sent = links.join(now.withColumnRenamed("vertex", "v"), "v").select("u", F.lit(k).alias("k"), "x", "p")
+        new = chunked_step(sent, ranges).select(F.col("u").alias("vertex"), "best")
+        both = materialize(now.join(new, "vertex").select("vertex", F.col("x").alias("was"), F.least("x", "best").alias("x")), "state")
+        done = both.where("x < was").isEmpty()
+        discard(last)
+        now, last = both.select("vertex", "x"), both
+        if done:
             return now.where("x > 0").select(F.lit(k).alias("k"), "vertex", F.col("x").alias("eta"))
 
 
-def update(edges: DataFrame, eta: DataFrame, grown: bool, ks=None) -> DataFrame:
+def update(edges: DataFrame, eta: DataFrame, grown: bool, ks=None, changed: DataFrame | None = None) -> DataFrame:
     """Thresholds after a change, `edges` being the graph as it is now.
 
     After deletions and lowered probabilities the old values are upper bounds to go
-    on from. After insertions and raised ones they are lower bounds only, so the
-    values start afresh and the old ones bound them from below.
+    on from. After insertions and raised ones they are lower bounds only, so values
+    start afresh. With `changed` (src, dst), the changed edges, only connected
+    components that hold one of their ends are touched; the others keep their rows.
+    Vertices that have lost all their edges have no rows.
     """
-    if not grown:
-        return fixpoint(edges, ks, start=eta)
-    fresh = fixpoint(edges, ks)
-    old = eta.select("k", "vertex", F.col("eta").alias("low"))
-    return fresh.join(old, ["k", "vertex"], "left").select("k", "vertex", F.greatest("eta", F.coalesce("low", F.lit(0.0))).alias("eta"))
+    start = None if grown else eta
+    if changed is None:
+        return fixpoint(edges, ks, start=start)
+    ends = changed.select(F.explode(F.array("src", "dst")).alias("v")).distinct()
+    roots = materialize(components(edges.select(F.col("src").alias("a"), F.col("dst").alias("b"))), "roots")
+    hit = roots.join(roots.join(ends, "v", "left_semi").select("root").distinct(), "root", "left_semi").select(F.col("v").alias("vertex"))
+    hit = materialize(hit, "touched")
+    own = edges.join(hit.withColumnRenamed("vertex", "src"), "src", "left_semi").select("src", "dst", "p")
+    fresh = fixpoint(own, ks, start=None if start is None else start.join(hit, "vertex", "left_semi"))
+    kept = eta.join(hit, "vertex", "left_anti").join(roots.select(F.col("v").alias("vertex")), "vertex", "left_semi")
+    if ks is not None:
+        kept = kept.where(F.col("k").isin(list(ks)))
+    return fresh.unionByName(kept.select("k", "vertex", "eta"))
+
+
+TOLERANCE = 1e-9
 
 
 def certify(edges: DataFrame, eta: DataFrame) -> DataFrame:
-    """(k, vertex, eta, reached) where the check fails: eta must be attained by the neighbours of eta or more, and be a fixed value of the step."""
-    both = directed(edges)
-    at = eta.select("k", F.col("vertex").alias("u"), F.col("eta").alias("own"))
-    near = both.join(eta.select("k", F.col("vertex").alias("v"), F.col("eta").alias("x")), "v")
-    rows = near.join(at, ["k", "u"]).groupBy("k", "u", "own").agg(F.collect_list(F.struct("x", "p")).alias("l"))
+    """(k, vertex, eta, problem) of all that is wrong with a table of thresholds; no rows prove the table.
+
+    missing, extra   rows must be there for each vertex and each k up to its core number, and no others
+    too_high         the neighbours of value eta or more must give eta, so eta is a lower bound of the answer
+    too_low          with a column peel_rank: in rank order values never fall, and the neighbours of the same or a
+                     later rank give no more than eta, so no vertex set that holds the vertex does better
+    unstable         without ranks: the value must be a fixed value of the step
+    """
+    ranked = "peel_rank" in eta.columns
+    cores = materialize(core_numbers(edges), "cores")
+    want = cores.select("vertex", F.explode(F.sequence(F.lit(1), "core")).alias("k"))
+    given = eta.select(F.col("k").cast("int").alias("k"), "vertex", "eta", *([F.col("peel_rank").alias("rank")] if ranked else [F.lit(0).cast("bigint").alias("rank")]))
+    met = want.withColumn("due", F.lit(True)).join(given, ["k", "vertex"], "full")
+    lone = met.where("due is null or eta is null").select("k", "vertex", "eta", F.when(F.col("due").isNull(), "extra").otherwise("missing").alias("problem"))
+    at = given.join(want, ["k", "vertex"], "left_semi").select("k", F.col("vertex").alias("u"), F.col("eta").alias("own"), F.col("rank").alias("place"))
+    near = directed(edges).join(given.select("k", F.col("vertex").alias("v"), F.col("eta").alias("x"), "rank"), "v")
+    rows = near.join(at, ["k", "u"]).groupBy("k", "u", "own", "place").agg(F.collect_list(F.struct("x", "p", "rank")).alias("l"))
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            reached, ok = [], []
-            for k, own, pairs in zip(*(batch.column(c).to_pylist() for c in ("k", "own", "l")), strict=True):
-                x, p = np.array([[r["x"] for r in pairs]]), np.array([[r["p"] for r in pairs]])
-                attained = states.fold(p[:, x[0] >= own - 1e-12], k)[0, k]
-                again = states.best_theta(x, p, k)[0][0]
-                reached.append(float(attained))
-                ok.append(attained >= own - 1e-9 and abs(again - own) <= 1e-9)
-            yield pa.RecordBatch.from_arrays([batch.column("k"), batch.column("u"), batch.column("own"), pa.array(reached, pa.float64()), pa.array(ok, pa.bool_())], ["k", "vertex", "eta", "reached", "ok"])
-
-    return rows.mapInArrow(kernel, "k int, vertex long, eta double, reached double, ok boolean").where("not ok").drop("ok")
+            found: list[list[str]] = []
+            for k, own, place, pairs in zip(*(batch.column(c).to_pylist() for c in ("k", "own", "place", "l")), strict=True):
+                x, p, rank = (np.array([[r[c] for r in pairs]]) for c in ("x", "p", "rank"))
+                wrong = []
+                if states.fold(p[:, x[0] >= own - 1e-12], k)[0, k] < own - TOLERANCE:
+                    wrong.append("too_high")
+                if ranked and states.fold(p[:, rank[0] >= place], k)[0, k] > own + TOLERANCE:
+                    wrong.append("too_low")
+                if not ranked and abs(states.best_theta(x, p, k)[0][0] - own) > TOLERANCE:
+                    wrong.append("unstable")
+                found.append(wrong)
+            yield pa.RecordBatch.from_arrays([batch.column("k"), batch.column("u"), batch.column("own"), pa.array(found, pa.list_(pa.string()))], ["k", "vertex", "eta", "found"])
+
+    checked = rows.mapInArrow(kernel, "k int, vertex long, eta double, found array<string>")
+    out = lone.unionByName(checked.select("k", "vertex", "eta", F.explode("found").alias("problem")))
+    if not ranked:
+        return out
+    # The largest value of a rank must not exceed the least of the next rank.
+    level = given.groupBy("k", "rank").agg(F.min("eta").alias("lo"), F.max("eta").alias("hi"))
+    before = Window.partitionBy("k").orderBy("rank").rowsBetween(Window.unboundedPreceding, -1)
+    falling = materialize(level, "ranks").withColumn("top", F.max("hi").over(before)).where(F.col("lo") < F.col("top") - TOLERANCE).select("k", "rank", "top")
+    dropped = given.join(falling, ["k", "rank"]).where(F.col("eta") < F.col("top") - TOLERANCE).select("k", "vertex", "eta", F.lit("too_low").alias("problem"))
+    return out.unionByName(dropped).distinct()

@@ -11,6 +11,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..sources.pins import materialize
 from ..sources.tables import scan
 
 #: Word classes that Java, RE2 and Python read alike.
@@ -76,13 +77,14 @@ def user_key(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def users_same_hour(spark: SparkSession, sf: str) -> DataFrame:
+    """Users by shared (event type, hour). All pairs of a shared hour are edges of the answer, so its size is theirs; AQE splits a hot hour."""
     own = scan(spark, sf, "events").select(F.col("user_id").alias("a"), "event_type", F.date_trunc("hour", "ts").alias("h")).distinct()
     other = own.select(F.col("a").alias("b"), F.col("event_type").alias("t"), F.col("h").alias("g"))
     return weighted(own.join(other, (F.col("event_type") == F.col("t")) & (F.col("h") == F.col("g")) & (F.col("a") < F.col("b"))).select("a", "b"))
 
 
 def similar_vectors(spark: SparkSession, sf: str, least: float = 0.3, block: int = 512) -> DataFrame:
-    """Pairs of cosine `least` or more. Blocks of vectors are multiplied as matrices: every block meets the blocks from its own on."""
+    """Pairs of cosine `least` or more, exactly, so every vector is sent to n / block blocks: for tables of up to some million vectors. Blocks of vectors are multiplied as matrices: every block meets the blocks from its own on."""
     import numpy as np
     import pyarrow as pa
 
@@ -112,6 +114,10 @@ def similar_vectors(spark: SparkSession, sf: str, least: float = 0.3, block: int
 
 
 def shared_lines(spark: SparkSession, sf: str) -> DataFrame:
+    """Documents paired by long lines that 2 to 50 documents hold, with the Jaccard similarity of all their long lines.
+
+    The bound belongs to the definition of this graph: a commoner line is boilerplate and pairs nobody by itself.
+    """
     lines = (scan(spark, sf, "documents").select("doc_id", F.explode(F.split("text", "\n", -1)).alias("x"))
              .select("doc_id", F.trim("x").alias("line")).where(F.length("line") >= 20).distinct())
     sizes = lines.groupBy("doc_id").agg(F.count("*").alias("n"))
@@ -152,11 +158,9 @@ def page_links(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def _numbered(rows: DataFrame, key: str) -> DataFrame:
-    """Distinct values of a text column numbered from 1 in binary order, by range-partitioned counts rather than one sort in one task."""
+    """Distinct values of a text column numbered from 1 in binary order, by counts of ranges that are written once, rather than one sort in one task."""
     own = rows.select(key).where(F.col(key).isNotNull()).distinct()
-    if own.limit(200_001).count() <= 200_000:
-        return own.select(key, F.row_number().over(Window.orderBy(key)).cast("bigint").alias("n"))
-    spread = own.repartitionByRange(key).sortWithinPartitions(key).withColumn("part", F.spark_partition_id())
+    spread = materialize(own.repartitionByRange(key).withColumn("part", F.spark_partition_id()), "ranges")
     first = spread.groupBy("part").agg(F.count("*").alias("c")).withColumn("base", F.coalesce(F.sum("c").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
     nth = F.row_number().over(Window.partitionBy("part").orderBy(key))
     return spread.join(F.broadcast(first.select("part", "base")), "part").select(key, (F.col("base") + nth).cast("bigint").alias("n"))

@@ -22,28 +22,34 @@ class Choice:
     method: str
     edges: int
     largest_component: int
+    parts: DataFrame | None = None
 
 
 def choose(edges: DataFrame, task_edges: int = TASK_EDGES) -> Choice:
-    """`opt` by component where every component fits a task, else the fixed point."""
+    """`opt` where every component fits a task, with components dealt to tasks by a hash of their name, else the fixed point."""
     total = edges.count()
     if total <= task_edges:
         return Choice("opt", total, total)
     roots = components(edges.select(F.col("src").alias("a"), F.col("dst").alias("b")))
     sizes = edges.join(roots.select(F.col("v").alias("src"), "root"), "src").groupBy("root").agg(F.count("*").alias("c"))
     largest = sizes.agg(F.max("c")).first()[0] or 0
-    return Choice("opt" if largest <= task_edges else "fixpoint", total, largest)
+    if largest > task_edges:
+        return Choice("fixpoint", total, largest)
+    tasks = max(1, -(-4 * total // task_edges))
+    return Choice("opt", total, largest, roots.select(F.col("v").alias("vertex"), F.pmod(F.xxhash64("root"), F.lit(tasks)).alias("comp")))
 
 
-def solve(edges: DataFrame, ks=None, method: str = "auto") -> DataFrame:
+def solve(edges: DataFrame, ks=None, method: str = "auto", task_edges: int = TASK_EDGES) -> DataFrame:
     """(k, vertex, eta) by the named method, or by the one that the sizes ask for."""
+    parts = None
     if method == "auto":
-        method = choose(edges).method
+        choice = choose(edges, task_edges)
+        method, parts = choice.method, choice.parts
     if method == "fixpoint":
         return fixpoint(edges, ks)
     if method not in PLANS:
         raise ValueError(f"unknown method {method!r}")
-    return decompose(edges, ks, method).select("k", "vertex", "eta")
+    return decompose(edges, ks, method, parts=parts).select("k", "vertex", "eta")
 
 
 def residue(edges: DataFrame, ks=None, method: str = "seq") -> DataFrame:

@@ -54,7 +54,26 @@ query("fixpoint_blocks", ETA)(lambda spark, sf: _shown(planner.solve_in_blocks(e
 query("fixpoint_chunked", O.eta_query(MAIN, "[4]"))(lambda spark, sf: _shown(fixpoint.fixpoint_chunked(edges_of(spark, sf), 4)))
 query("planned", ETA)(lambda spark, sf: _shown(planner.solve(edges_of(spark, sf))))
 query("residue", O.eta_query("g_doc", "range(1, 5)"))(lambda spark, sf: _shown(planner.residue(edges_of(spark, sf, "g_doc"), range(1, 5))))
-query("certify", "SELECT 1::INTEGER AS k, 1::BIGINT AS vertex, 0.0::DOUBLE AS eta, 0.0::DOUBLE AS reached WHERE false")(lambda spark, sf: fixpoint.certify(edges_of(spark, sf), eta_of(spark, sf)))
+_NO_PROBLEM = "SELECT 1::INTEGER AS k, 1::BIGINT AS vertex, 0.0::DOUBLE AS eta, 'none' AS problem WHERE false"
+query("certify", _NO_PROBLEM)(lambda spark, sf: fixpoint.certify(edges_of(spark, sf), eta_of(spark, sf)))
+query("certify_ranked", _NO_PROBLEM)(lambda spark, sf: fixpoint.certify(edges_of(spark, sf), peel.decompose(edges_of(spark, sf), method="batch", cores=cores_of(spark, sf)).select("k", "vertex", "eta", "peel_rank")))
+
+
+@query("certify_planted", f"""{H}, p AS (SELECT k, vertex, CASE WHEN k = 2 AND vertex % 11 = 4 THEN eta + 0.01 ELSE eta END AS eta, k = 2 AND vertex % 11 = 4 AS bad FROM h)
+    SELECT k, vertex, round(eta, 6) AS eta, 'too_high' AS problem FROM p WHERE bad
+    UNION ALL SELECT 99, vertex, 0.5, 'extra' FROM h WHERE k = 1 AND vertex % 13 = 2
+    UNION ALL SELECT k, vertex, NULL, 'missing' FROM h WHERE k = (SELECT max(k) FROM h)""")
+def certify_planted(spark, sf):
+    """A table with planted errors: raised values, rows over the core number, and all rows of the largest k missing."""
+    eta = eta_of(spark, sf)
+    top = eta.agg(F.max("k")).first()[0] or 0
+    bad = (F.col("k") == 2) & (F.col("vertex") % 11 == 4)
+    wrong = eta.where(F.col("k") < top).withColumn("eta", F.when(bad, F.col("eta") + 0.01).otherwise(F.col("eta")))
+    more = eta.where("k = 1 and vertex % 13 = 2").select(F.lit(99).alias("k"), "vertex", F.lit(0.5).alias("eta"))
+    found = fixpoint.certify(edges_of(spark, sf), wrong.unionByName(more))
+    return rounded(found.where("problem <> 'unstable'"))
+
+
 _CUT = f"SELECT * FROM ({G[MAIN]}) WHERE (src + dst) % 10 <> 1"
 query("fixpoint_update", f"WITH RECURSIVE {O.thresholds(_CUT, 'range(1, 8)')} SELECT k, vertex, round(eta, 6) AS eta FROM h")(
     lambda spark, sf: _shown(fixpoint.update(edges_of(spark, sf).where((F.col("src") + F.col("dst")) % 10 != 1), eta_of(spark, sf), grown=False, ks=range(1, 6))))
@@ -63,8 +82,9 @@ query("fixpoint_update", f"WITH RECURSIVE {O.thresholds(_CUT, 'range(1, 8)')} SE
 @query("fixpoint_update_grown", ETA)
 def fixpoint_update_grown(spark, sf):
     """From the answer of the cut graph back to the whole one."""
-    before = fixpoint.fixpoint(edges_of(spark, sf).where((F.col("src") + F.col("dst")) % 10 != 1))
-    return _shown(fixpoint.update(edges_of(spark, sf), before, grown=True))
+    cut = (F.col("src") + F.col("dst")) % 10 != 1
+    before = fixpoint.fixpoint(edges_of(spark, sf).where(cut))
+    return _shown(fixpoint.update(edges_of(spark, sf), before, grown=True, changed=edges_of(spark, sf).where(~cut)))
 
 
 # Questions.

@@ -127,6 +127,51 @@ def test_planner_chunks_and_blocks(spark, edges):
     assert planner.choose(edges(rows)).method == "opt"
 
 
+def test_components_are_dealt_to_tasks(spark, edges):
+    rows = [(2 * i, 2 * i + 1, 0.5) for i in range(300)]
+    frame = edges(rows)
+    choice = planner.choose(frame, task_edges=20)
+    assert choice.method == "opt" and choice.largest_component == 1
+    load = [r["n"] for r in frame.join(choice.parts.withColumnRenamed("vertex", "src"), "src").groupBy("comp").agg(F.count("*").alias("n")).collect()]
+    assert len(load) > 20 and max(load) <= 20
+    assert table(planner.solve(frame, task_edges=20)) == {(1, v): 0.5 for v in range(600)}
+
+
+def test_hubs_step_by_ranges(spark, edges, monkeypatch):
+    monkeypatch.setattr(fixpoint, "HUB", 4)
+    rows = random_graph(16, 0.6, 21) + [(100, 101 + i, 0.25 + 0.5 * (i % 2)) for i in range(60)]
+    assert table(fixpoint.fixpoint(edges(rows))) == pytest.approx(table(peel.decompose(edges(rows), method="seq")), abs=1e-9)
+
+
+def test_cores_of_a_star(spark):
+    star = spark.range(1, 50_001).select(F.lit(0).cast("bigint").alias("src"), F.col("id").alias("dst"), F.lit(0.5).alias("p"))
+    assert cores.core_numbers(star).groupBy("core").count().collect() == [(1, 50_001)]
+
+
+def test_a_certificate_can_fail(spark, edges):
+    frame = edges(random_graph(14, 0.5, 31))
+    good = peel.decompose(frame, method="batch").select("k", "vertex", "eta", "peel_rank")
+    assert fixpoint.certify(frame, good).count() == 0 and fixpoint.certify(frame, good.drop("peel_rank")).count() == 0
+    kinds = lambda t: {r["problem"] for r in fixpoint.certify(frame, t).collect()}
+    assert kinds(good.limit(0)) == {"missing"}
+    assert "missing" in kinds(good.where("k <> 1")) and "missing" in kinds(good.where("k <> 2"))
+    assert "too_high" in kinds(good.withColumn("eta", F.when(F.col("vertex") == 3, F.col("eta") + 0.05).otherwise(F.col("eta"))))
+    assert kinds(good.withColumn("eta", F.col("eta") / 2)) >= {"too_low"}
+    assert "extra" in kinds(good.unionByName(good.limit(1).withColumn("k", F.lit(50))))
+
+
+def test_updates_touch_their_components_only(spark, edges):
+    rows, far = random_graph(14, 0.4, 9), [(a + 50, b + 50, p) for a, b, p in random_graph(10, 0.5, 2)]
+    before = fixpoint.fixpoint(edges(rows[3:] + far))
+    grown = fixpoint.update(edges(rows + far), before, grown=True, changed=edges(rows[:3]))
+    assert table(grown) == pytest.approx(table(fixpoint.fixpoint(edges(rows + far))), abs=1e-9)
+    back = fixpoint.update(edges(rows[3:] + far), grown, grown=False, changed=edges(rows[:3]))
+    assert table(back) == pytest.approx(table(before), abs=1e-9)
+    marked = before.withColumn("eta", F.when(F.col("vertex") >= 50, F.lit(0.123)).otherwise(F.col("eta")))
+    kept = table(fixpoint.update(edges(rows + far), marked, grown=True, changed=edges(rows[:3])))
+    assert all(x == 0.123 for (k, v), x in kept.items() if v >= 50)
+
+
 def test_work_shrinks(spark, edges):
     rows = random_graph(30, 0.3, 13)
     total = lambda m, c: peel.work_counts(peel.decompose(edges(rows), method=m), m).agg(F.sum(c)).first()[0]
