@@ -10,6 +10,7 @@ from __future__ import annotations
 import heapq
 import time
 from collections import Counter
+from collections.abc import Iterable
 from dataclasses import dataclass, replace
 
 import numpy as np
@@ -27,9 +28,12 @@ class Plan:
     """What a variant does.
 
     evaluate: row (fold alone), cells (all cells of an edge at once), split (groups
-    that fit the lanes), chunks (runs of c * k edges), or adaptive (by the number
+    that fit the lanes), chunks (runs of c * k edges), edges (edges send to the
+    states of their ends, without lists of neighbours), or adaptive (by the number
     of due vertices and their degree).
-    minimum: scan (look at all), heap, tree (blocks of `fanout`), or buckets.
+    minimum: scan (look at all), heap, tree (blocks of `fanout`, of which only changed
+    ones are looked at again), buckets (by value), or queues (a heap for each slot).
+    refresh: due (neighbours of what was removed) or all (every vertex left).
     batch: none, equal (all at a new minimum), below (all at or under the running
     maximum), or both.
     bound: put off refreshes of vertices whose threshold for k + 1 exceeds the running maximum.
@@ -38,6 +42,7 @@ class Plan:
     evaluate: str = "cells"
     minimum: str = "heap"
     batch: str = "none"
+    refresh: str = "due"
     bound: bool = False
     balance: bool = False
     lanes: int = 32
@@ -65,7 +70,9 @@ PLANS = {
     "ap": replace(BASIC, batch="both", evaluate="adaptive"),
     "lbal": replace(BASIC, batch="both", evaluate="chunks", balance=True),
     "opt": replace(BASIC, batch="both", bound=True, evaluate="adaptive", balance=True),
-    "task": Plan(evaluate="cells", minimum="heap", batch="below"),
+    "task": Plan(evaluate="cells", minimum="queues", batch="below"),
+    "vertex_centric": Plan(evaluate="cells", minimum="scan", batch="both", refresh="all"),
+    "edge_centric": Plan(evaluate="edges", minimum="scan", batch="both"),
     "bucket": Plan(evaluate="cells", minimum="buckets", batch="both"),
     "float32": replace(BASIC, batch="both", dtype="float32"),
 }
@@ -108,6 +115,8 @@ class Evaluator:
             return states.chunk_tails(lists, k, plan.c).tolist()
         if mode == "split":
             return states.split_tails(lists, k, plan.lanes).tolist()
+        if mode == "edges":
+            return states.edge_tails(lists, k).tolist()
         if mode == "row":
             return [_row_tail(x, k) for x in lists]
         return states.tails(lists, k, np.dtype(plan.dtype)).tolist()
@@ -126,35 +135,72 @@ def _row_tail(probs: np.ndarray, k: int) -> float:
     return st[k]
 
 
-def least(kprob: dict[int, float], stale: set[int], plan: Plan, heap: list) -> tuple[float, int] | None:
-    """The least (k-probability, id) among fresh vertices; ties go to the smaller id."""
-    if plan.minimum == "heap":
-        while heap and (heap[0][1] not in kprob or heap[0][1] in stale or kprob[heap[0][1]] != heap[0][0]):
-            heapq.heappop(heap)
-        return heap[0] if heap else None
-    fresh = [(x, u) for u, x in kprob.items() if u not in stale]
-    if not fresh:
-        return None
-    if plan.minimum == "tree":
-        while len(fresh) > plan.fanout:
-            fresh = [min(fresh[i::-(-len(fresh) // plan.fanout)]) for i in range(-(-len(fresh) // plan.fanout))]
-    elif plan.minimum == "buckets":
-        low = min(int(x * plan.buckets) for x, _ in fresh)
-        fresh = [f for f in fresh if int(f[0] * plan.buckets) == low]
-    return min(fresh)
-
-
-def peel(adjacency: dict[int, dict[int, float]], k: int, plan: Plan, low: dict[int, float] | None = None) -> tuple[list[tuple[int, float, int]], Counter]:
-    """[(vertex, threshold, rank)] and work counts of one connected or unconnected subgraph in which every vertex has k neighbours."""
+class Search:
+    """The least (k-probability, id) among vertices with a fresh value; ties go to the smaller id."""
+
+    def __init__(self, plan: Plan):
+        self.plan, self.value = plan, {}
+        self.heaps: list[list] = [[] for _ in range(plan.slots if plan.minimum == "queues" else 1)]
+        self.groups: dict[int, dict[int, float]] = {}
+        self.best: dict[int, tuple[float, int]] = {}
+
+    def _group(self, u: int, x: float) -> int:
+        return u // self.plan.fanout if self.plan.minimum == "tree" else int(x * self.plan.buckets)
+
+    def put(self, u: int, x: float) -> None:
+        self.drop(u)
+        self.value[u] = x
+        if self.plan.minimum in ("heap", "queues"):
+            heapq.heappush(self.heaps[u % len(self.heaps)], (x, u))
+        elif self.plan.minimum != "scan":
+            g = self._group(u, x)
+            self.groups.setdefault(g, {})[u] = x
+            self.best.pop(g, None)
+
+    def drop(self, u: int) -> None:
+        x = self.value.pop(u, None)
+        if x is not None and self.plan.minimum in ("tree", "buckets"):
+            g = self._group(u, x)
+            del self.groups[g][u]
+            if not self.groups[g]:
+                del self.groups[g]
+            self.best.pop(g, None)
+
+    def _of(self, g: int) -> tuple[float, int]:
+        if g not in self.best:
+            self.best[g] = min((x, u) for u, x in self.groups[g].items())
+        return self.best[g]
+
+    def least(self) -> tuple[float, int] | None:
+        if not self.value:
+            return None
+        if self.plan.minimum == "scan":
+            return min((x, u) for u, x in self.value.items())
+        if self.plan.minimum == "buckets":
+            return self._of(min(self.groups))
+        if self.plan.minimum == "tree":
+            return min(map(self._of, self.groups))
+        for heap in self.heaps:
+            while heap and self.value.get(heap[0][1]) != heap[0][0]:
+                heapq.heappop(heap)
+        return min(heap[0] for heap in self.heaps if heap)
+
+
+def peel(adjacency: dict[int, dict[int, float]], k: int, plan: Plan, low: dict[int, float] | None = None, initial: dict[int, float] | None = None) -> tuple[list[tuple[int, float, int]], Counter]:
+    """[(vertex, threshold, rank)] and work counts of one connected or unconnected subgraph in which every vertex has k neighbours.
+
+    `initial` gives the k-probabilities before anything is removed, where they are known.
+    """
     low = low or {}
     count: Counter = Counter()
     alive = {u: dict(n) for u, n in adjacency.items()}
     average = sum(map(len, alive.values())) / max(1, len(alive))
     evaluate = Evaluator(plan, k, count, average)
     probs = lambda u: np.array([p for _, p in sorted(alive[u].items())])
-    kprob = dict(zip(alive, evaluate([probs(u) for u in alive]), strict=True))
-    heap = [(x, u) for u, x in kprob.items()]
-    heapq.heapify(heap)
+    kprob = dict(initial) if initial is not None else dict(zip(alive, evaluate([probs(u) for u in alive]), strict=True))
+    search = Search(plan)
+    for u, x in kprob.items():
+        search.put(u, x)
     stale: set[int] = set()
     out, top = [], 0.0
 
@@ -162,36 +208,40 @@ def peel(adjacency: dict[int, dict[int, float]], k: int, plan: Plan, low: dict[i
         for u, x in zip(due, evaluate([probs(u) for u in due]), strict=True):
             kprob[u] = x
             stale.discard(u)
-            heapq.heappush(heap, (x, u))
+            search.put(u, x)
 
     while kprob:
-        best = least(kprob, stale, plan, heap)
+        best = search.least()
         while stale:
             due = sorted(u for u in stale if best is None or low.get(u, 0.0) <= max(best[0], top))
             if not due:
                 break
             count["rechecks"] += len(due)
             refresh(due)
-            best = least(kprob, stale, plan, heap)
+            best = search.least()
         value, first = best
         rising = value > top
         top = max(top, value)
         whole = plan.batch == "both" or plan.batch == ("equal" if rising else "below")
-        gone = sorted(u for u, x in kprob.items() if x <= top and u not in stale) if whole else [first]
+        gone = sorted(u for u, x in search.value.items() if x <= top) if whole else [first]
         due: set[int] = set()
         for u in gone:
             out.append((u, top, count["rounds"]))
             del kprob[u]
-            stale.discard(u)
+            search.drop(u)
             for v in alive.pop(u):
                 count["edges"] += 1
                 alive[v].pop(u)
                 due.add(v)
         due &= kprob.keys()
+        if plan.refresh == "all":
+            due = set(kprob)
         if plan.bound:
             late = {u for u in due if low.get(u, 0.0) > top}
             count["put_off"] += len(late)
             stale |= late
+            for u in late:
+                search.drop(u)
             due -= late
         if due:
             refresh(sorted(due))
@@ -199,6 +249,26 @@ def peel(adjacency: dict[int, dict[int, float]], k: int, plan: Plan, low: dict[i
     return out, count
 
 
+def extended(old: dict[int, np.ndarray], added: dict[int, dict[int, float]], vertices: Iterable[int], k: int) -> dict[int, np.ndarray]:
+    """States for k from those for a larger k and the edges that lie in the k-core only."""
+    own, lists = list(vertices), []
+    st = states.start(len(own), k)
+    for row, u in zip(st, own, strict=True):
+        if u in old:
+            row[:k], row[k] = old[u][:k], old[u][k:].sum()
+        lists.append(np.array([p for _, p in sorted(added.get(u, {}).items())]))
+    size = np.array([len(x) for x in lists])
+    klass = np.ceil(np.log2(np.maximum(size, 1))).astype(int)
+    for c in np.unique(klass):
+        at = np.flatnonzero((klass == c) & (size > 0))
+        probs = states.pad([lists[i] for i in at])
+        now = st[at]
+        for j in range(probs.shape[1]):
+            now = states.step_exact(now, probs[:, j])
+        st[at] = now
+    return dict(zip(own, st, strict=True))
+
+
 def _adjacency(src: np.ndarray, dst: np.ndarray, p: np.ndarray) -> dict[int, dict[int, float]]:
     adj: dict[int, dict[int, float]] = {}
     for a, b, x in zip(src.tolist(), dst.tolist(), p.tolist(), strict=True):
@@ -207,7 +277,7 @@ def _adjacency(src: np.ndarray, dst: np.ndarray, p: np.ndarray) -> dict[int, dic
     return adj
 
 
-COUNTS = ("rounds", "evals", "cells", "edges", "rechecks", "put_off", "largest_task")
+COUNTS = ("rounds", "evals", "cells", "edges", "rechecks", "put_off", "reused", "largest_task")
 OUT = "k int, vertex long, eta double, peel_rank long, counts map<string,long>"
 
 
@@ -218,17 +288,34 @@ def _table(rows: list[tuple], counts: list[dict]) -> pa.Table:
 
 
 def _task(plan: Plan, ks: tuple[int, ...] | None):
-    """All due k of one group of edges, from the largest down when the bound is used."""
+    """All due k of one group of edges, from the largest down when the bound is used.
+
+    Going down, the states of the larger k before its peeling are kept and only
+    extended by the edges that the smaller k adds.
+    """
 
     def run(table: pa.Table) -> pa.Table:
         src, dst, p, ec = (table.column(c).to_numpy() for c in ("src", "dst", "p", "ec"))
         own = [k for k in (ks or range(1, int(ec.max()) + 1)) if k <= ec.max()]
         low: dict[int, float] = {}
+        held: dict[int, np.ndarray] = {}
+        above = int(ec.max()) + 1
         rows, counts = [], []
         for k in sorted(own, reverse=True):
             at = ec >= k
             began = time.perf_counter_ns()
-            done, count = peel(_adjacency(src[at], dst[at], p[at]), k, plan, low if plan.bound else None)
+            adjacency, initial, new = _adjacency(src[at], dst[at], p[at]), None, at & (ec < above)
+            if plan.bound:
+                held = extended(held, _adjacency(src[new], dst[new], p[new]), adjacency, k)
+                initial = {u: float(st[k]) for u, st in held.items()}
+            spent = (time.perf_counter_ns() - began) // 1000
+            done, count = peel(adjacency, k, plan, low if plan.bound else None, initial)
+            if plan.bound:
+                count["kprob_us"] += spent
+                count["evals"] += len(adjacency)
+                count["cells"] += 2 * k * int(new.sum())
+                count["reused"] += 2 * k * int(at.sum() - new.sum())
+                above = k
             count["total_us"] = (time.perf_counter_ns() - began) // 1000
             low = {u: eta for u, eta, _ in done}
             tally = {n: count[n] for n in (*COUNTS, "kprob_us", "total_us")}

@@ -125,6 +125,21 @@ def chunk_tail(probs: np.ndarray, k: int, c: int = 32) -> float:
     return merge_all([fold(probs[None, i:i + size], k) for i in range(0, len(probs), size)])[0, k]
 
 
+def edge_tails(lists: list[np.ndarray], k: int) -> np.ndarray:
+    """As tails, with every edge sending to the state of its end: the n-th edges of all ends go together, and nothing is padded."""
+    size = np.array([len(x) for x in lists], np.int64)
+    st = start(len(lists), k)
+    if size.sum():
+        end, p = np.repeat(np.arange(len(lists)), size), np.concatenate(lists)
+        nth = np.arange(len(p)) - np.repeat(np.cumsum(size) - size, size)
+        order = np.argsort(nth, kind="stable")
+        cut = np.searchsorted(nth[order], np.arange(size.max() + 1))
+        for a, b in zip(cut[:-1], cut[1:], strict=True):
+            to = end[order[a:b]]
+            st[to] = step_exact(st[to], p[order[a:b]])
+    return np.where(size >= k, st[:, k], 0.0)
+
+
 def lane_tail(probs: np.ndarray, k: int, lanes: int = 32) -> float:
     """Cells dealt round robin to lanes that step together, then lane sums joined by one reducer."""
     if len(probs) < k:

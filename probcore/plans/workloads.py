@@ -11,7 +11,6 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import metrics, peel, sampling, schedule
-from ..operators.driver_peel import DRIVER_PLANS, driver_peel
 from ..operators.edges import adjacency
 from ..operators.fixpoint import fixpoint
 from ..schema import RUN_LOG
@@ -48,27 +47,20 @@ def limited(spark: SparkSession, run: Callable[[], DataFrame], limit_s: float) -
 
 
 def solver(edges: DataFrame, method: str, ks: Iterable[int] | None = None) -> Callable[[], DataFrame]:
-    """A run of one compared method; the loops of jobs take one k each time and are for tiny graphs."""
+    """A run of one compared method, all on the same edges and ks."""
     if method == "fixpoint":
         return lambda: fixpoint(edges, ks)
-    if f"peel_{method}" in DRIVER_PLANS and method not in peel.PLANS or method in ("vertex_centric", "edge_centric"):
-        minimum, evaluate = DRIVER_PLANS[f"peel_{method}"]
-        k = max(ks) if ks else 1
-        return lambda: driver_peel(edges, k, minimum, evaluate)
     return lambda: peel.decompose(edges, ks, method)
 
 
 def compare(spark: SparkSession, sf: str, graphs: Iterable[str] = GRAPHS, methods: Iterable[str] = COMPARED, ks: Iterable[int] | None = None, repeats: int = 1, limit_s: float = 600.0) -> DataFrame:
-    """The full comparison: seconds of every method on every graph, `timeout` where the limit was reached, `unfit` where a loop of jobs takes no graph of that size."""
+    """The full comparison: seconds of every method on every graph, `timeout` where the limit was reached."""
     rows = []
     for graph in graphs:
         edges = materialize(build_graph(spark, sf, graph), graph)
         for method in methods:
             for repeat in range(repeats):
-                try:
-                    status, seconds = limited(spark, solver(edges, method, ks), limit_s)
-                except ValueError:
-                    status, seconds = "unfit", 0.0
+                status, seconds = limited(spark, solver(edges, method, ks), limit_s)
                 rows.append(("w3", graph, sf, method, repeat, status, seconds, {}))
                 if status != "ok":
                     break

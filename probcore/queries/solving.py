@@ -8,7 +8,7 @@ from ..operators import answers, fixpoint, metrics, peel
 from ..operators.driver_peel import DRIVER_PLANS, driver_peel
 from ..operators.cores import restrict_to_core
 from ..operators.edges import degrees, directed
-from ..plans import graphs, planner
+from ..plans import graphs, planner, workloads
 from ..plans import oracles as O
 from ..sources.pins import materialize
 from .base import KS, MAIN, adjacency_of, cores_of, edges_of, eta_of, query, rounded
@@ -27,7 +27,7 @@ def _peel(name: str, method: str, graph: str = MAIN, ks=None, sql: str | None =
     query(name, sql)(lambda spark, sf: _shown(peel.decompose(edges_of(spark, sf, graph), ks, method, cores_of(spark, sf, graph))))
 
 
-for _m in ("seq", "batch_equal", "batch_below", "batch", "lb", "lb_only", "rc", "ap", "lbal", "opt", "task", "bucket"):
+for _m in ("seq", "batch_equal", "batch_below", "batch", "lb", "lb_only", "rc", "ap", "lbal", "opt", "task", "bucket", "naive", "kp", "mr", "basic", "vertex_centric", "edge_centric"):
     _peel(f"peel_{_m}", _m)
 _peel("peel_opt_g_uk", "opt", "g_uk", [16, 20], O.eta_query("g_uk", "[16, 20]"))
 _peel("peel_opt_g_nn", "opt", "g_nn", None, O.eta_query("g_nn", "range(1, 27)"))
@@ -45,7 +45,7 @@ def _small(spark, sf):
 
 _SMALL = f"WITH RECURSIVE {O.thresholds(G['g_nn'], 'range(1, 27)')} SELECT k, vertex, round(eta, 6) AS eta FROM h WHERE k = (SELECT max(k) FROM h)"
 for _name, (_minimum, _evaluate) in DRIVER_PLANS.items():
-    query(_name, _SMALL)(lambda spark, sf, m=_minimum, e=_evaluate: _shown(driver_peel(*_small(spark, sf), m, e)))
+    query(_name.replace("peel", "loop"), _SMALL)(lambda spark, sf, m=_minimum, e=_evaluate: _shown(driver_peel(*_small(spark, sf), m, e)))
 
 query("fixpoint", ETA)(lambda spark, sf: _shown(fixpoint.fixpoint(graphs.build_graph(spark, sf, MAIN))))
 query("fixpoint_g_nn", O.eta_query("g_nn", "range(1, 27)"))(lambda spark, sf: _shown(fixpoint.fixpoint(edges_of(spark, sf, "g_nn"))))
@@ -164,6 +164,25 @@ query("work_counters")(lambda spark, sf: _counters(spark, sf, ("seq", "basic", "
 query("w7_ablation")(lambda spark, sf: _counters(spark, sf, ("naive", "kp", "mr", "basic"), "g_nn"))
 query("w8_ablation")(lambda spark, sf: _counters(spark, sf, ("basic", "rc", "ap", "lbal", "opt")))
 query("w1_share")(lambda spark, sf: _counters(spark, sf, ("seq",), "g_uk", [16, 20]))
+query("w1_share_seconds")(lambda spark, sf: workloads.kprob_time(spark, sf, (MAIN, "g_nn")))
+query("w5_seconds")(lambda spark, sf: workloads.scalability(spark, sf, MAIN, "opt"))
+query("w6_seconds")(lambda spark, sf: workloads.utilisation(spark, sf, MAIN, 3))
+query("w9_seconds")(lambda spark, sf: workloads.sensitivity(spark, sf, "g_conv", 2))
+_COMPARED = ("seq", "task", "bucket", "opt", "vertex_centric", "edge_centric")
+
+
+@query("w3_comparison", f"""WITH RECURSIVE {O.thresholds(G[MAIN], KS)} SELECT '{MAIN}' AS graph, method, k, count(*) AS n, round(sum(eta), 4) AS total
+    FROM h CROSS JOIN (VALUES {', '.join(f"('{m}')" for m in _COMPARED)}) AS m(method) GROUP BY method, k""")
+def w3_comparison(spark, sf):
+    """What every compared method finds, all k of one graph; `workloads.compare` has the seconds."""
+    out = None
+    for m in _COMPARED:
+        found = peel.decompose(edges_of(spark, sf), None, m, cores_of(spark, sf)).groupBy("k").agg(F.count("*").alias("n"), F.sum("eta").alias("total"))
+        one = rounded(found.select(F.lit(MAIN).alias("graph"), F.lit(m).alias("method"), "k", "n", "total"), decimals=4)
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 
 # Worked examples, as literal graphs.
 LITERAL = {

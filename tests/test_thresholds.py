@@ -173,11 +173,15 @@ def test_updates_touch_their_components_only(spark, edges):
 
 
 def test_work_shrinks(spark, edges):
-    rows = random_graph(30, 0.3, 13)
-    total = lambda m, c: peel.work_counts(peel.decompose(edges(rows), method=m), m).agg(F.sum(c)).first()[0]
+    frame = edges(random_graph(30, 0.3, 13))
+    known = cores.core_numbers(frame)
+    sums = {m: peel.work_counts(peel.decompose(frame, method=m, cores=known), m).agg(*[F.sum(c).alias(c) for c in peel.COUNTS]).first() for m in ("basic", "batch", "lb", "vertex_centric", "edge_centric")}
+    total = lambda m, c: sums[m][c]
     assert total("batch", "rounds") < total("basic", "rounds")
     assert total("batch", "evals") < total("basic", "evals")
     assert total("lb", "evals") <= total("batch", "evals")
+    assert total("lb", "reused") > 0 and total("lb", "cells") < total("batch", "cells")
+    assert total("vertex_centric", "evals") > total("edge_centric", "evals")
 
 
 def test_empty_and_bad_input(spark, edges):
