@@ -20,6 +20,8 @@ QUERIES = {
 
 SQL = {
     "op4_decontamination": decontaminate.oracle_sql(),
+    "op6_substring_dedup": substring_dedup.oracle_sql(),
+    "op7_suffix_dedup": suffix_dedup.oracle_sql(),
     "op8_secret_scan": secrets.oracle_sql(),
     "op10_url_filter": url_filter.oracle_sql(),
 }

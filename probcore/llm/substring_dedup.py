@@ -127,3 +127,17 @@ def kept_words(docs: DataFrame, window: int = WINDOW) -> DataFrame:
 
 def digest(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     return kept_words(docs, window).select("doc_id", "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
+
+
+def oracle_sql(window: int = WINDOW) -> str:
+    """Every window by its words; meant for tables whose windows fit in memory."""
+    return f"""
+    WITH d AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
+    p AS (SELECT doc_id, w, unnest(range(1, len(w) - {window - 2})) AS i FROM d),
+    m AS (SELECT doc_id, i, md5(array_to_string(w[i:i + {window - 1}], ' ')) AS h FROM p),
+    f AS (SELECT h, min(doc_id) AS least FROM m GROUP BY h),
+    g AS (SELECT DISTINCT doc_id, unnest(range(i, i + {window})) AS i FROM m JOIN f USING (h) WHERE least < doc_id),
+    o AS (SELECT doc_id, unnest(w) AS word, unnest(range(1, len(w) + 1)) AS i FROM d),
+    k AS (SELECT doc_id, count(*) AS n, string_agg(word, ' ' ORDER BY i) AS kept FROM o ANTI JOIN g USING (doc_id, i) GROUP BY doc_id)
+    SELECT doc_id, len(w)::BIGINT AS n_words, (len(w) - coalesce(n, 0))::BIGINT AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256
+    FROM d LEFT JOIN k USING (doc_id)"""

@@ -212,3 +212,22 @@ def cut_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
 
 def digest(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     return cut_repeats(docs, window).select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+
+
+def oracle_sql(window: int = WINDOW) -> str:
+    """Every window by its bytes, as two hexadecimal digits each; meant for tables whose windows fit in memory."""
+    return f"""
+    WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS x FROM documents),
+    c AS (SELECT doc_id, j, substr(x, 2 * j + 1, {2 * (500 + window - 1)}) AS y FROM (SELECT doc_id, x, unnest(range(0, length(x) // 2, 500)) AS j FROM d)),
+    p AS (SELECT doc_id, j, y, unnest(range(0, least(500, length(y) // 2 - {window - 1}))) AS i FROM c),
+    m AS (SELECT doc_id, j + i AS i, md5(substr(y, 2 * i + 1, {2 * window})) AS h FROM p),
+    t AS (SELECT h FROM m GROUP BY h HAVING count(*) > 1),
+    g AS (SELECT doc_id, i, (i > lag(i) OVER (PARTITION BY doc_id ORDER BY i) + {window}) IS NOT FALSE AS fresh FROM m SEMI JOIN t USING (h)),
+    r AS (SELECT doc_id, i, sum(fresh::INT) OVER (PARTITION BY doc_id ORDER BY i) AS run FROM g),
+    s AS (SELECT doc_id, min(i) AS lo, max(i) + {window} AS stop FROM r GROUP BY doc_id, run),
+    b AS (SELECT doc_id, lo, stop, coalesce(lag(stop) OVER (PARTITION BY doc_id ORDER BY lo), 0) AS since FROM s),
+    k AS (SELECT doc_id, count(*) AS n_spans, sum(stop - lo) AS n_removed, max(stop) AS last,
+                 string_agg(substr(x, 2 * since + 1, 2 * (lo - since)), '' ORDER BY lo) AS head FROM b JOIN d USING (doc_id) GROUP BY doc_id)
+    SELECT doc_id, (length(x) // 2)::BIGINT AS n_bytes, coalesce(n_removed, 0)::BIGINT AS n_removed, coalesce(n_spans, 0)::BIGINT AS n_spans,
+           sha256(unhex(coalesce(head, '') || substr(x, 2 * coalesce(last, 0) + 1))) AS kept_sha256
+    FROM d LEFT JOIN k USING (doc_id)"""
