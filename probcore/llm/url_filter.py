@@ -4,7 +4,9 @@ The cascade is built over the complete set of hosts in the corpus. Level 0
 encodes the listed hosts, level 1 the unlisted hosts that level 0 lets through
 by mistake, level 2 the listed hosts that level 1 lets through, and so on until
 a level has no mistakes left. For every host of the universe the first level
-that misses it decides membership exactly, so judging a URL needs no join.
+that misses it decides membership exactly, so judging a URL needs no join. A
+list too large for one constant is cut by a hash of the host: each part has a
+cascade of its own, and the rows of a part meet its constants only.
 
 Everything on the main path is a DataFrame function: bit positions come from
 xxhash64, a level is a bit_or aggregate, and a probe reads a constant array.
@@ -41,7 +43,7 @@ LISTED_LABEL = r"(^|[.-])(ads?|adserver|banners?|click|doubleclick|pixel|track|t
 
 BITS_PER_KEY = 12
 HASHES = 6
-#: A level is sent to every task as a constant, so its size has a ceiling; a longer list goes through a join instead.
+#: A level is sent to every task as a constant, so its size has a ceiling; a longer list is cut into parts.
 MAX_LEVEL_BITS = 1 << 26
 
 
@@ -103,8 +105,6 @@ def _positions(key: Column, level: int, bits: int) -> list[Column]:
 def build_level(keys: DataFrame, index: int, count: int) -> Level:
     """The filter of one level; `keys` has one column `key` with `count` rows. What is collected is bits/64 numbers at most."""
     bits = 64 * max(1, math.ceil(count * BITS_PER_KEY / 64))
-    if bits > MAX_LEVEL_BITS:
-        raise ValueError(f"a level of {bits} bits is over the ceiling of {MAX_LEVEL_BITS}")
     at = keys.select(F.explode(F.array(*_positions(F.col("key"), index, bits))).alias("p"))
     words = at.groupBy(F.shiftright("p", 6).cast("int").alias("word")).agg(
         F.bit_or(F.call_function("shiftleft", F.lit(1).cast("bigint"), F.col("p").bitwiseAND(F.lit(63)).cast("int"))).alias("bits"))
@@ -133,16 +133,40 @@ def listed_by(levels: list[Level], key: Column) -> Column:
     return out
 
 
+def parts_for(listed: int, unlisted: int) -> int:
+    """How many parts keep every level under the ceiling.
+
+    Level 0 has the listed keys and level 1 the unlisted ones that it lets through,
+    one in 270; later levels are smaller. A part gets half of the ceiling on average.
+    """
+    most = max(listed, math.ceil(unlisted / 200))
+    return 1 if most * BITS_PER_KEY <= MAX_LEVEL_BITS else max(1, min(listed, math.ceil(2 * most * BITS_PER_KEY / MAX_LEVEL_BITS)))
+
+
+def marked(rows: DataFrame, universe: DataFrame, parts: int) -> DataFrame:
+    """`rows` (with host) and whether their host is listed in `universe` (key, listed), by a cascade for each part.
+
+    Rows are never shuffled, so a hot host stays spread: they are written once in
+    the order of their part within each task, and each part reads its own stretches.
+    """
+    if parts == 1:
+        return rows.withColumn("listed", listed_by(build_cascade(universe), F.col("host")))
+    dealt = lambda df, of: materialize(df.withColumn("part", F.pmod(F.xxhash64(of, F.lit(-1)), F.lit(parts)).cast("int")).sortWithinPartitions("part"), "dealt")
+    keys, own, out = dealt(universe, "key"), dealt(rows, "host"), None
+    for part in range(parts):
+        levels = build_cascade(keys.where(F.col("part") == part))
+        one = materialize(own.where(F.col("part") == part).drop("part").withColumn("listed", listed_by(levels, F.col("host"))), "marked")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def judge(pages: DataFrame, rules=RULES, listed_label: str = LISTED_LABEL) -> DataFrame:
     """page_id, host, path, rule, verdict for every row of `pages`."""
     rows = pages.select("page_id", host_of(F.col("url")).alias("host"), path_of(F.col("url")).alias("path")).fillna("", ["host", "path"])
     universe = materialize(rows.groupBy(F.col("host").alias("key")).agg(F.first(F.col("host").rlike(listed_label)).alias("listed")), "hosts")
-    if universe.where("listed").count() * BITS_PER_KEY > MAX_LEVEL_BITS:
-        marked = rows.join(universe.where("listed").withColumnRenamed("key", "host"), "host", "left").withColumn("listed", F.coalesce("listed", F.lit(False)))
-    else:
-        marked = rows.withColumn("listed", listed_by(build_cascade(universe), F.col("host")))
+    hosts, listed = universe.agg(F.count("*"), F.count_if("listed")).first()
     hit = longest_rule(F.col("host"), F.col("path"), rules)
-    return marked.withColumn("hit", hit).select(
+    return marked(rows, universe, parts_for(listed, hosts - listed)).withColumn("hit", hit).select(
         "page_id", "host", "path", F.col("hit.rule").alias("rule"),
         F.coalesce(F.col("hit.action"), F.when(F.col("listed"), "block").otherwise("allow")).alias("verdict"))
 

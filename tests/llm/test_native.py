@@ -43,12 +43,25 @@ def test_cascade_is_exact_over_its_universe(spark):
     assert keys.where(url_filter.listed_by(levels, F.col("key")) != F.col("listed")).count() == 0
 
 
-def test_long_list_goes_through_a_join(spark, monkeypatch):
+def test_list_of_one_host_over_the_ceiling(spark, monkeypatch):
     monkeypatch.setattr(url_filter, "MAX_LEVEL_BITS", 1)
     pages = spark.createDataFrame([(1, "http://ads.x.net/"), (2, "http://x.net/")], "page_id bigint, url string")
     assert {(r["page_id"], r["verdict"]) for r in url_filter.judge(pages).collect()} == {(1, "block"), (2, "allow")}
 
 
+def test_long_list_is_cut_into_parts(spark, monkeypatch):
+    monkeypatch.setattr(url_filter, "MAX_LEVEL_BITS", 512)
+    assert url_filter.parts_for(0, 10**9) == 1 and url_filter.parts_for(42, 0) == 1
+    many = spark.range(1_500).select("id", F.concat(F.when(F.col("id") % 10 == 0, "ads.x").when(F.col("id") % 3 == 0, "hot").otherwise("x"), F.when(F.col("id") % 10 != 0, F.col("id") % 3).otherwise(F.col("id")), F.lit(".net")).alias("h"))
+    pages = many.select(F.col("id").alias("page_id"), F.concat(F.lit("http://"), "h", F.lit("/a")).alias("url"), F.lit(1).alias("part"))
+    assert url_filter.parts_for(150, 3) == 8
+    got = native(url_filter.judge(pages))
+    assert got.columns == ["page_id", "host", "path", "rule", "verdict"]
+    assert {(r["page_id"], r["verdict"]) for r in got.collect()} == {(i, "block" if i % 10 == 0 else "allow") for i in range(1_500)}
+    assert "Join" not in got._jdf.queryExecution().executedPlan().toString()
+    assert got.count() == 1_500
+
+
 # Secrets.
 def brute_secrets(text):
     found = []
