@@ -125,6 +125,23 @@ def test_removed_bytes_of_edited_copies(docs, seed):
         assert (x["n_bytes"], x["n_removed"], x["n_spans"], x["kept_sha256"]) == want[x["doc_id"]]
 
 
+def test_sql_of_both_removals():
+    """The SQL against brute force, one row an id."""
+    import duckdb
+
+    r = random.Random(9)
+    blob = "".join(r.choice("abcdé") for _ in range(1_500))
+    odd = [t for t in ODD if not t or len(t) < 10_000]
+    rows = list(dict(shared_rows()).items()) + [(100 + i, t) for i, t in enumerate(odd)] + [(200, blob), (201, "z" + blob[300:520] + "y" + blob[600:799]), (202, blob[480:720]), (203, "ab" * 400), (204, blob[100:301] + "qq" + blob[100:301])]
+    db = duckdb.connect()
+    db.execute("CREATE TABLE documents (doc_id BIGINT, text VARCHAR)")
+    db.executemany("INSERT INTO documents VALUES (?, ?)", rows)
+    assert {i: tuple(x) for i, *x in db.execute(substring_dedup.oracle_sql()).fetchall()} == brute_windows(rows)
+    assert {i: tuple(x) for i, *x in db.execute(suffix_dedup.oracle_sql()).fetchall()} == brute_bytes(rows)
+    db.execute("DELETE FROM documents")
+    assert db.execute(substring_dedup.oracle_sql()).fetchall() == db.execute(suffix_dedup.oracle_sql()).fetchall() == []
+
+
 # Near duplicates.
 def weights_of(rows):
     """The element weights by hand: ln(1 + T / c) of each slot's share of all elements, one set for each row."""
