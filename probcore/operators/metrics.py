@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import threading
 import time
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -25,14 +27,36 @@ def equivalence(a: DataFrame, b: DataFrame, tolerance: float = 1e-6, decimals: i
     return both.agg(F.count("*").alias("n"), F.avg(same.cast("double")).alias("emr"), F.avg((gap <= tolerance).cast("double")).alias("tmr"), F.avg(gap).alias("ae"), F.max(gap).alias("mae"))
 
 
+def limited(spark: SparkSession, run: Callable[[], DataFrame], limit_s: float) -> tuple[str, float]:
+    """(status, seconds) of a run read to its end; at the limit its jobs are cancelled, later ones too. The caller's job group is put back."""
+    sc, group, over = spark.sparkContext, uuid.uuid4().hex, threading.Event()
+    named = {key: sc.getLocalProperty(key) for key in ("spark.jobGroup.id", "spark.job.description", "spark.job.interruptOnCancel")}
+
+    def stop() -> None:
+        over.set()
+        sc._jsc.sc().cancelJobGroupAndFutureJobs(group)
+
+    timer = threading.Timer(limit_s, stop)
+    sc.setJobGroup(group, "workload", interruptOnCancel=True)
+    began = time.monotonic()
+    timer.start()
+    try:
+        run().write.format("noop").mode("overwrite").save()
+    except Exception:
+        if not over.is_set():
+            raise
+    finally:
+        timer.cancel()
+        for key, value in named.items():
+            sc.setLocalProperty(key, value)
+    return "timeout" if over.is_set() else "ok", time.monotonic() - began
+
+
 def timed(spark: SparkSession, run: Callable[[], DataFrame], repeats: int = 1, limit_s: float = 8 * 3600.0, **named: str) -> DataFrame:
-    """A run log of `repeats` runs, each read to its end; a run over the limit has the status timeout and is the last."""
+    """A run log of `repeats` runs, each read to its end; a run that is cancelled at the limit has the status timeout and is the last."""
     rows = []
     for repeat in range(repeats):
-        began = time.monotonic()
-        run().write.format("noop").mode("overwrite").save()
-        seconds = time.monotonic() - began
-        status = "ok" if seconds <= limit_s else "timeout"
+        status, seconds = limited(spark, run, limit_s)
         rows.append((named.get("workload"), named.get("graph"), named.get("sf"), named.get("method"), repeat, status, seconds, {}))
         if status != "ok":
             break

@@ -2,9 +2,6 @@
 
 from __future__ import annotations
 
-import threading
-import time
-import uuid
 from collections.abc import Callable, Iterable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -13,6 +10,7 @@ from pyspark.sql import functions as F
 from ..operators import metrics, peel, sampling, schedule
 from ..operators.edges import adjacency
 from ..operators.fixpoint import fixpoint
+from ..operators.metrics import limited
 from ..schema import RUN_LOG
 from ..sources.pins import materialize
 from .graphs import build_graph
@@ -21,31 +19,6 @@ COMPARED = ("seq", "task", "bucket", "opt", "vertex_centric", "edge_centric", "f
 GRAPHS = ("g_csr", "g_cs", "g_ps", "g_pp", "g_ss", "g_uk", "g_uh", "g_em", "g_doc", "g_pg")
 
 
-def limited(spark: SparkSession, run: Callable[[], DataFrame], limit_s: float) -> tuple[str, float]:
-    """(status, seconds) of a run that is cancelled at the limit."""
-    group, over = uuid.uuid4().hex, threading.Event()
-
-    def stop() -> None:
-        over.set()
-        spark.sparkContext.cancelJobGroup(group)
-
-    timer = threading.Timer(limit_s, stop)
-    spark.sparkContext.setJobGroup(group, "workload", interruptOnCancel=True)
-    began = time.monotonic()
-    timer.start()
-    try:
-        run().write.format("noop").mode("overwrite").save()
-        status = "ok"
-    except Exception:
-        if not over.is_set():
-            raise
-        status = "timeout"
-    finally:
-        timer.cancel()
-        spark.sparkContext.setJobGroup("", "")
-    return status, time.monotonic() - began
-
-
 def solver(edges: DataFrame, method: str, ks: Iterable[int] | None = None) -> Callable[[], DataFrame]:
     """A run of one compared method, all on the same edges and ks."""
     if method == "fixpoint":

@@ -19,8 +19,29 @@ def test_a_run_is_cancelled_at_its_limit(spark):
     def slow():
         return spark.range(4, numPartitions=4).mapInPandas(lambda it: (time.sleep(20) or x for x in it), "id long")
 
-    status, seconds = workloads.limited(spark, slow, 2.0)
+    spark.sparkContext.setLocalProperty("spark.jobGroup.id", "outer")
+    try:
+        status, seconds = metrics.limited(spark, slow, 2.0)
+        assert status == "timeout" and seconds < 15
+        assert spark.sparkContext.getLocalProperty("spark.jobGroup.id") == "outer"
+        assert [r["status"] for r in metrics.timed(spark, slow, 3, 2.0).collect()] == ["timeout"]
+    finally:
+        spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+
+
+def test_jobs_that_start_after_the_limit_are_cancelled_too(spark):
+    def between():
+        time.sleep(3)
+        return spark.range(4)
+
+    status, seconds = metrics.limited(spark, between, 1.0)
     assert status == "timeout" and seconds < 15
+    assert metrics.limited(spark, lambda: spark.range(4), 60.0)[0] == "ok"
+
+
+def test_timed_runs_each_repeat(spark):
+    log = metrics.timed(spark, lambda: spark.range(4), 2, 60.0, graph="g_nn", method="seq").collect()
+    assert [(r["graph"], r["method"], r["status"]) for r in log] == [("g_nn", "seq", "ok")] * 2
 
 
 def test_share_scalability_and_sensitivity(spark):
