@@ -86,3 +86,23 @@ def test_state_shrinks_and_grows(spark):
     ps = F.array(*[F.lit(x) for x in (0.8, 0.3, 0.6, 0.4)])
     shrunk, direct = spark.range(1).select(X.shrink_state(X.state_of(ps, F.lit(3)), F.lit(2)), X.state_of(ps, F.lit(2))).first()
     assert shrunk == pytest.approx(direct)
+
+
+@pytest.mark.parametrize("k", [1, 3, 16])
+@pytest.mark.parametrize("n, high", [(40, 0.9), (700, 0.9), (700, 0.02), (60, 1.0)])
+def test_running_sums_equal_the_fold(k, n, high):
+    """Lists of any length, near-sure and sure edges, and tiny tails to their last digits."""
+    r = np.random.default_rng(n + k)
+    lists = [r.uniform(0, high, n), r.uniform(0, high, n // 2), np.full(n, 1e-9), np.full(n, 1 - 1e-13), np.where(r.uniform(size=n) < 0.1, 1.0, r.uniform(0, high, n)), np.zeros(0)]
+    want = [states.short_tail(x.tolist(), k) for x in lists]
+    assert states.long_states(lists, k)[:, k] == pytest.approx(want, rel=1e-11)
+    assert states.tails(lists, k) == pytest.approx(want, rel=1e-11)
+    assert states.chunk_tails(lists, k, 2) == pytest.approx(want, rel=1e-11)
+
+
+def test_a_hub_costs_only_the_edges_that_decide():
+    """Once fewer than k edges are as good as impossible, later edges are not read: a broken one among them goes unseen."""
+    probs = np.full(4000, 0.4)
+    probs[3000:] = np.nan
+    assert states.fold(probs[None, :], 16)[0, 16] == pytest.approx(1.0, abs=1e-15)
+    assert states.chunk_tail(probs, 16) == pytest.approx(1.0, abs=1e-15)

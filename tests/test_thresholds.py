@@ -2,6 +2,7 @@
 
 import itertools
 import random
+import time
 
 import numpy as np
 import pytest
@@ -209,3 +210,27 @@ def test_equivalence_measures(spark):
     b = spark.createDataFrame([(1, 1, .5), (1, 2, .2500004), (1, 3, .2)], "k int, vertex bigint, eta double")
     row = metrics.equivalence(a, b).first()
     assert (row["n"], row["emr"], row["tmr"]) == (3, pytest.approx(2 / 3), pytest.approx(2 / 3)) and row["mae"] == pytest.approx(.1)
+
+
+@pytest.mark.parametrize("minimum, batch", [(m, b) for m in ("scan", "heap", "tree", "buckets", "queues") for b in ("none", "both")])
+def test_searches_give_the_same_order(minimum, batch):
+    """Every search finds the same least vertices, with ties and over several levels of a tree."""
+    from dataclasses import replace
+
+    rows = np.array([(a, b, p) for a, b, p in random_graph(60, 0.1, 4)] + [(100 + a, 101 + a, 0.5) for a in range(50)])
+    graph = lambda: peel.Graph(rows[:, 0].astype(int), rows[:, 1].astype(int), rows[:, 2])
+    want, _ = peel.peel(graph(), 1, replace(peel.PLANS["seq"], minimum="scan", batch=batch))
+    got, count = peel.peel(graph(), 1, replace(peel.PLANS["seq"], minimum=minimum, batch=batch, fanout=4))
+    assert got == want and count["edges"] == len(rows)
+
+
+def test_a_round_of_a_tree_looks_at_a_few_blocks_only():
+    """The least of n vertices is found and kept by log n blocks: a million vertices need seconds for a thousand rounds, not minutes."""
+    search = peel.Search(peel.PLANS["basic"], 1_000_000)
+    search.put(np.arange(1_000_000), np.linspace(0.1, 0.9, 1_000_000))
+    began = time.perf_counter()
+    for i in range(1000):
+        assert search.least()[1] == i
+        search.drop(np.array([i]))
+    assert time.perf_counter() - began < 5
+    assert search.below(0.1009).tolist() == list(range(1000, 1124 + 1))
