@@ -111,3 +111,29 @@ def test_numbering_in_ranges_equals_numbering_in_one_task(spark):
 
     rows = spark.createDataFrame([(x,) for x in ("b", "a", "ß", "z", "é", "a", None)], "t string")
     assert {r["t"]: r["n"] for r in _numbered(rows, "t").collect()} == {"a": 1, "b": 2, "z": 3, "ß": 4, "é": 5}
+
+
+def test_shared_cells_are_counted_some_columns_at_a_time(monkeypatch):
+    import pyarrow as pa
+
+    a, b = pa.array([[1, 5, 9], [], [2], [5, 6, 7]], pa.list_(pa.int64())), pa.array([[5, 9], [2, 7]], pa.list_(pa.int64()))
+    monkeypatch.setattr(graphs, "COLUMNS", 2)
+    monkeypatch.setattr(graphs, "SLICE", 3)
+    assert [(first, w.tolist()) for first, w in graphs._shared(a, b)] == [(0, [[2, 0], [0, 0], [0, 1]]), (3, [[1, 1]])]
+
+
+def test_pairs_by_blocks_equal_pairs_by_one_block(spark):
+    """Many small blocks, some of them empty, give the same edges; degrees come without any pair."""
+    want = {tuple(r) for r in graphs.users_same_hour(spark, SMALL).collect()}
+    assert {tuple(r) for r in graphs.users_same_hour(spark, SMALL, block=6).collect()} == want
+    near = {(a, b): d for a, b, d in ((r["src"], r["dst"], r["p"]) for r in graphs.similar_vectors(spark, SMALL).collect())}
+    assert {(r["src"], r["dst"]): r["p"] for r in graphs.similar_vectors(spark, SMALL, block=5).collect()} == pytest.approx(near, abs=1e-12)
+    deg = {r["vertex"]: r["deg"] for r in graphs.degrees(spark, SMALL, "g_uh").collect()}
+    assert deg == {u: sum(u in e[:2] for e in want) for u in {x for e in want for x in e[:2]}}
+
+
+def test_no_pair_of_a_block_graph_is_shuffled(spark):
+    """The only exchange of rows (src, dst) would be after the blocks; there is none."""
+    for make in (graphs.users_same_hour, graphs.similar_vectors):
+        text = plan(make(spark, SMALL))
+        assert "FlatMapGroupsInArrow" in text and "src" not in text[text.index("FlatMapGroupsInArrow"):].split("\n", 1)[1]
