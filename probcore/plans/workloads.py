@@ -74,5 +74,5 @@ def utilisation(spark: SparkSession, sf: str, graph: str, k: int) -> DataFrame:
     """Vertices refreshed in a second by one full evaluation, and the lanes that k fills: stand-ins for hardware counters."""
     adj = materialize(adjacency(build_graph(spark, sf, graph)), "adjacency")
     status, seconds = limited(spark, lambda: schedule.chunk_kprob(adj, k), 600.0)
-    used = metrics.lane_utilisation(spark).where(F.col("k") == k).first()["used"]
+    used = metrics.lane_utilisation(spark.range(k, k + 1).select(F.col("id").cast("int").alias("k"))).first()["used"]
     return spark.createDataFrame([("w6", graph, sf, "chunks", 0, status, seconds, {"rows": float(adj.count()), "lane_util": float(used)})], RUN_LOG)

@@ -137,3 +137,15 @@ def test_no_pair_of_a_block_graph_is_shuffled(spark):
     for make in (graphs.users_same_hour, graphs.similar_vectors):
         text = plan(make(spark, SMALL))
         assert "FlatMapGroupsInArrow" in text and "src" not in text[text.index("FlatMapGroupsInArrow"):].split("\n", 1)[1]
+
+
+@pytest.mark.parametrize("name", ["grain_boundaries", "kprob_share", "lane_groups", "lane_utilisation", "op_merge_rules", "op_validate", "run_summary", "speedup"])
+def test_the_query_scans_a_given_table(spark, name):
+    assert any(SMALL in f for f in catalog.QUERIES[name](spark, SMALL).inputFiles())
+
+
+@pytest.mark.parametrize("name, least", [("op_edge_rejects", 0.3), ("kprob_edge_cases", 0.01)])
+def test_rows_come_from_the_orders(spark, name, least):
+    assert catalog.QUERIES[name](spark, SMALL).count() > least * tables.scan(spark, SMALL, "orders").count()
+    bad = catalog.QUERIES["op_json_corrupt"](spark, SMALL).first()
+    assert bad["good"] + bad["bad"] == tables.scan(spark, SMALL, "orders").count()
