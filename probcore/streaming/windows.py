@@ -10,6 +10,7 @@ from __future__ import annotations
 import uuid
 from collections.abc import Callable, Iterator
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -67,22 +68,43 @@ def deduplicated(events: DataFrame, delay: str = DELAY) -> DataFrame:
     return events.withWatermark("at", delay).dropDuplicatesWithinWatermark(["event_id"])
 
 
+#: Groups of edges that one state holds together, so that a batch calls Python once for each group and not for each edge.
+BUCKETS = 1024
+
+
+def grown(held: np.ndarray, ends: np.ndarray, now: int, idle_ms: int) -> tuple[np.ndarray, np.ndarray]:
+    """(state, rows): columns src, dst, w, end of life of the edges of a state after the events `ends` (src, dst), and src, dst, w of those that grew. Edges that have no event and whose life has ended are left out."""
+    import pandas as pd
+
+    arrived = np.stack([*ends, np.ones(ends.shape[1], np.int64), np.full(ends.shape[1], now + idle_ms, np.int64)])
+    both = pd.DataFrame(np.concatenate([held, arrived], axis=1).T, columns=["src", "dst", "w", "until"])
+    both["fresh"] = np.arange(len(both)) >= held.shape[1]
+    edges = both.groupby(["src", "dst"], as_index=False).agg({"w": "sum", "until": "max", "fresh": "max"})
+    edges = edges[edges["fresh"] | (edges["until"] >= now)]
+    state = edges[["src", "dst", "w", "until"]].to_numpy(np.int64).T
+    return state, state[:3, edges["fresh"].to_numpy(bool)]
+
+
 def edge_state(events: DataFrame, idle_ms: int = 24 * 3600 * 1000, delay: str = DELAY) -> DataFrame:
     """(src, dst, w, p): the running weight of each edge, sent whenever it grows; edges idle in event time are forgotten."""
     import pandas as pd
 
     def step(key: tuple, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        if state.hasTimedOut:
+        now = max(state.getCurrentWatermarkMs(), 0)
+        held = np.frombuffer(state.get[0], np.int64).reshape(4, -1) if state.exists else np.zeros((4, 0), np.int64)
+        came = [np.zeros((2, 0), np.int64)] if state.hasTimedOut else [f[["src", "dst"]].to_numpy(np.int64).T for f in frames]
+        edges, rows = grown(held, np.concatenate(came, axis=1), now, idle_ms)
+        if not edges.shape[1]:
             state.remove()
             return
-        w = (state.get[0] if state.exists else 0) + sum(len(f) for f in frames)
-        state.update((w,))
-        state.setTimeoutTimestamp(max(state.getCurrentWatermarkMs(), 0) + idle_ms)
-        yield pd.DataFrame({"src": [key[0]], "dst": [key[1]], "w": [w]})
+        state.update((np.ascontiguousarray(edges).tobytes(),))
+        state.setTimeoutTimestamp(max(int(edges[3].min()), now + 1))
+        yield pd.DataFrame(dict(zip(("src", "dst", "w"), rows, strict=True)))
 
     from pyspark.sql.streaming.state import GroupStateTimeout
 
-    rows = pair(events).withWatermark("at", delay).groupBy("src", "dst").applyInPandasWithState(step, "src long, dst long, w long", "w long", "update", GroupStateTimeout.EventTimeTimeout)
+    bucket = F.pmod(F.xxhash64("src", "dst"), F.lit(BUCKETS)).cast("int")
+    rows = pair(events).withWatermark("at", delay).withColumn("bucket", bucket).groupBy("bucket").applyInPandasWithState(step, "src long, dst long, w long", "edges binary", "update", GroupStateTimeout.EventTimeTimeout)
     return rows.withColumn("p", probability(F.col("w")))
 
 

@@ -149,3 +149,34 @@ def test_rows_come_from_the_orders(spark, name, least):
     assert catalog.QUERIES[name](spark, SMALL).count() > least * tables.scan(spark, SMALL, "orders").count()
     bad = catalog.QUERIES["op_json_corrupt"](spark, SMALL).first()
     assert bad["good"] + bad["bad"] == tables.scan(spark, SMALL, "orders").count()
+
+
+def test_idle_edges_of_a_state_are_forgotten():
+    """Weights add up while an edge lives, an edge whose life has ended starts anew, and only edges with events are sent."""
+    import numpy as np
+
+    from probcore.streaming.windows import grown
+
+    ends = lambda *rows: np.array(rows, np.int64).reshape(-1, 2).T
+    state, sent = grown(np.zeros((4, 0), np.int64), ends((1, 2), (1, 2), (3, 4)), 0, 100)
+    assert sent.T.tolist() == [[1, 2, 2], [3, 4, 1]] and state[3].tolist() == [100, 100]
+    state, sent = grown(state, ends((1, 2)), 50, 100)
+    assert sent.T.tolist() == [[1, 2, 3]] and state.T.tolist() == [[1, 2, 3, 150], [3, 4, 1, 100]]
+    state, sent = grown(state, ends(), 120, 100)
+    assert not sent.size and state.T.tolist() == [[1, 2, 3, 150]]
+
+
+def test_edges_share_a_state(spark):
+    """Python is called for groups of edges, whose number does not grow with the edges."""
+    from probcore.streaming import windows as S
+
+    text = S.edge_state(S.event_stream(spark, SMALL))._jdf.queryExecution().logical().toString()
+    assert "bucket" in text
+
+
+def test_pieces_of_a_chunked_step_are_not_python_groups(spark):
+    from probcore.operators.fixpoint import chunked_step
+
+    rows = spark.createDataFrame([(1, 1, 0.5, 0.5), (1, 1, 0.4, 0.9)], "u long, k int, x double, p double")
+    text = plan(chunked_step(rows, 2))
+    assert "MapInArrow" in text and "FlatMapGroupsInArrow" not in text
