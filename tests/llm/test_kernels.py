@@ -485,3 +485,12 @@ def test_pipeline_on_an_empty_table(spark, tmp_path):
     for _, stage in corpus_pipeline.STAGES:
         empty = stage(spark, empty, SMALL)
         assert empty.count() == 0
+
+
+def test_a_chunk_that_asks_segments_is_no_larger_than_a_run(spark):
+    """A worker's arrays grow with the text that it holds at once; both ways of scoring hold the same."""
+    from probcore.llm import kernels, lm_scoring
+
+    rows = spark.createDataFrame([(i, False, i, "word%d " % i * 30_000) for i in range(12)], "doc_id long, held_out boolean, row long, text string").coalesce(1)
+    sizes = [sum(map(len, r["text"])) for r in lm_scoring.chunked(rows).collect()]
+    assert sum(sizes) == sum(len("word%d " % i) * 30_000 for i in range(12)) and max(sizes) <= kernels.CHUNK
