@@ -5,6 +5,9 @@ import itertools
 from pyspark.sql import functions as F
 
 from probcore.operators import cores, peel
+from probcore.queries import solving
+
+from .conftest import SMALL
 
 
 def clique(n):
@@ -40,3 +43,13 @@ def test_core_numbers_by_shuffle_and_by_sending_the_values(spark, edges, monkeyp
     assert {r["vertex"]: r["core"] for r in sent.collect()} == want
     monkeypatch.setattr(cores, "SENT", 2)
     assert {r["vertex"]: r["core"] for r in cores.core_numbers(graph).collect()} == want
+
+
+def test_w4_peels_all_graphs_in_one_job(spark, monkeypatch):
+    made, real = [], solving.materialize
+    monkeypatch.setattr(solving, "materialize", lambda df, label="t": made.append(label) or real(df, label))
+    rows = solving._w4(spark, SMALL).collect()
+    assert len(made) == 1
+    assert [(r["graph"], r["method"]) for r in rows] == [(g, m) for g, n in (("g_csr", 3), ("g_nn", 3), ("g_uk", 2), ("g_em", 2)) for m in ("float32", "opt", "fixpoint")[:n]]
+    assert all(r["emr"] == 1.0 and r["mae"] < 1e-9 for r in rows if r["method"] == "opt")
+    assert all(r["mae"] < 1e-4 for r in rows)
