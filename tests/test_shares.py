@@ -51,5 +51,8 @@ def test_w4_peels_all_graphs_in_one_job(spark, monkeypatch):
     rows = solving._w4(spark, SMALL).collect()
     assert len(made) == 1
     assert [(r["graph"], r["method"]) for r in rows] == [(g, m) for g, n in (("g_csr", 3), ("g_nn", 3), ("g_uk", 2), ("g_em", 2)) for m in ("float32", "opt", "fixpoint")[:n]]
-    assert all(r["emr"] == 1.0 and r["mae"] < 1e-9 for r in rows if r["method"] == "opt")
-    assert all(r["mae"] < 1e-4 for r in rows)
+    # The smallest tables leave some graphs without a core at these ks; they have no row to compare.
+    full = [r for r in rows if r["n"]]
+    assert {r["graph"] for r in full} >= {"g_csr", "g_nn"}, rows
+    assert all(r["emr"] == 1.0 and r["mae"] < 1e-9 for r in full if r["method"] == "opt"), rows
+    assert all(r["mae"] < 1e-4 for r in full), rows
